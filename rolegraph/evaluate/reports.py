@@ -105,7 +105,7 @@ def position_role_table(instances: DataFrame, top: int = 8) -> DataFrame:
 
 
 def position_role_pivot(instances: DataFrame, roles: list[str]) -> DataFrame:
-    return instances.groupBy("rel").pivot("gold", roles).agg(F.count("*")).na.fill(0)
+    return instances.groupBy("rel").pivot("gold", roles).agg(F.count(F.lit(1))).na.fill(0)
 
 
 def relation_distribution(instances: DataFrame, column: str = "rel") -> DataFrame:
