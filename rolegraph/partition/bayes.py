@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from rolegraph.graph.collapse import collapse
 from rolegraph.partition.agglomerate import RESULT, assigned, frame
+from rolegraph.partition.propagate import cut
 from rolegraph.partition.state import State, facts
 
 
@@ -67,6 +68,7 @@ def map_clusters(s: State, alpha: float, beta: float, penalty: float, overlap: f
 def bayes_cluster(instances: DataFrame, coupled: bool = False, alpha: float = 1.0, beta: float = 0.1, penalty: float = 1e3, overlap: float = 0.05, rounds: int = 3, strength: float = 2.0) -> DataFrame:
     """Assignment for instances that have a `cluster` (their key)."""
     table = facts(collapse(instances))
+    table = cut(table) if coupled else table
 
     def kernel(affinity: dict[tuple[str, str], float]):
         def run(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -77,11 +79,12 @@ def bayes_cluster(instances: DataFrame, coupled: bool = False, alpha: float = 1.
         return run
 
     raw = table.groupBy("verb").applyInPandas(kernel({}), RESULT)
+    raw = cut(raw) if coupled else raw
     for _ in range(rounds if coupled else 0):
         a = raw.select("verb", F.col("a").alias("x"), "b")
         b = raw.select("verb", F.col("a").alias("y"), F.col("b").alias("b2"))
         pairs = a.join(b, "verb").where("x < y").groupBy("x", "y").agg(F.avg((F.col("b") == F.col("b2")).cast("double")).alias("p"), F.count("*").alias("n"))
         # Keys are cue tuples, whose number does not grow with the corpus.
         share = {(r["x"], r["y"]): (r["p"] * r["n"] + 0.5) / (r["n"] + 1.0) for r in pairs.where("n > 1").collect()}
-        raw = table.groupBy("verb").applyInPandas(kernel({k: strength * float(np.log(p / (1 - p))) for k, p in share.items()}), RESULT)
+        raw = cut(table.groupBy("verb").applyInPandas(kernel({k: strength * float(np.log(p / (1 - p))) for k, p in share.items()}), RESULT))
     return assigned(instances, raw)

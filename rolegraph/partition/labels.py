@@ -62,4 +62,4 @@ def word_classes(pairs: DataFrame, k: int = 20, window: int = 120) -> DataFrame:
             del group[i]
         return pd.DataFrame([(words[w], g) for g, members in enumerate(group) for w in members], columns=["word", "class_id"])
 
-    return small.groupBy(F.lit(1)).applyInPandas(lambda pdf: run(pdf[["a", "b", "n"]]), "word string, class_id long")
+    return small.withColumn("g", F.lit(1)).groupBy("g").applyInPandas(lambda pdf: run(pdf[["a", "b", "n"]]), "word string, class_id long")

@@ -157,7 +157,7 @@ def propagate_raw(
 def propagate(instances: DataFrame, sweep: str = "sequential", **options) -> DataFrame:
     """Assignment: instance_id, verb, cluster. sweep='synchronous' takes the DataFrame route (steps=[(beta, gamma), ...])."""
     if sweep == "synchronous":
-        vertices, edges = propagation_graph(collapse(instances), options.get("similarity", "cosine"))
+        vertices, edges = (cut(x) for x in propagation_graph(collapse(instances), options.get("similarity", "cosine")))
         steps = options.get("steps") or [(beta, gamma) for _, _, b, beta, gamma in ThresholdSchedule().steps() if b in (40, 20, 1)][::9]
         labels = propagate_synchronous(vertices, edges, steps, options.get("size_rule", "strict"))
         return instances.join(labels.withColumnRenamed("atom", "cluster"), ["verb", "cluster"]).drop("cluster").withColumnRenamed("label", "cluster")

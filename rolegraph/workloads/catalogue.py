@@ -20,7 +20,7 @@ from rolegraph.partition.agglomerate import agglomerate, agglomerate_raw, assign
 from rolegraph.partition.baseline import single_cluster_assignment, singleton_assignment, syntactic_baseline
 from rolegraph.partition.bayes import bayes_cluster
 from rolegraph.partition.labels import label_instances, map_heads, word_classes
-from rolegraph.partition.propagate import combined_label_scores, label_scores, propagate, propagate_raw, propagation_graph
+from rolegraph.partition.propagate import combined_label_scores, cut, label_scores, propagate, propagate_raw, propagation_graph
 from rolegraph.partition.single_layer import single_layer, vector_layer
 from rolegraph.partition.state import estimated_bytes
 from rolegraph.partition.thresholds import ThresholdSchedule, schedule_df
@@ -73,7 +73,7 @@ def first_decision(s, d) -> DataFrame:
 
 def method(name: str, similarity: str = "cosine", cues=FOUR_CUES, settings: dict | None = None, **options):
     def run(s, d) -> DataFrame:
-        inducer = RoleInducer(name, similarity, cues, options.pop("schedule", ThresholdSchedule()), options)
+        inducer = RoleInducer(name, similarity, cues, ThresholdSchedule(), options)
         return evaluate(inducer.assign(order_roles(s, d, **(settings or {}))))
 
     return run
@@ -84,7 +84,7 @@ def with_schedule(name: str, schedule: ThresholdSchedule):
 
 
 def main_comparison(s, d) -> DataFrame:
-    inst = order_roles(s, d).persist()
+    inst = cut(order_roles(s, d))
     names = {"baseline": syntactic_baseline(inst)}
     for m in ("agglomerative", "propagation"):
         for how in ("avgmax", "cosine"):
@@ -95,7 +95,7 @@ def main_comparison(s, d) -> DataFrame:
 def four_settings(s, d) -> DataFrame:
     out = None
     for parse, arg in SETTINGS:
-        inst = order_roles(s, d, parse_kind=parse, arg_kind=arg)
+        inst = cut(order_roles(s, d, parse_kind=parse, arg_kind=arg))
         rows = compare({m: RoleInducer(m).assign(inst) for m in ("baseline", "agglomerative", "propagation", "single_layer")})
         rows = rows.select(F.lit(parse).alias("parse_kind"), F.lit(arg).alias("arg_kind"), "*")
         out = rows if out is None else out.unionByName(rows)
@@ -113,7 +113,7 @@ def settings_profile(s, d) -> DataFrame:
 def two_languages(s, d) -> DataFrame:
     out = None
     for cues, name in ((FOUR_CUES, "four_cues"), (TWO_CUES, "two_cues")):
-        inst = order_roles(s, d)
+        inst = cut(order_roles(s, d))
         rows = compare({"baseline": syntactic_baseline(inst)} | {f"{m}_{how}": RoleInducer(m, how, cues).assign(inst) for m in ("agglomerative", "propagation") for how in ("avgmax", "cosine")})
         rows = rows.select(F.lit(name).alias("cues"), "*")
         out = rows if out is None else out.unionByName(rows)
@@ -126,8 +126,8 @@ def verdicts(s, d) -> DataFrame:
 
 
 def bayes_comparison(s, d) -> DataFrame:
-    inst = keyed(s, d)
-    classes = head_classes(inst)
+    inst = cut(keyed(s, d))
+    classes = cut(head_classes(inst))
     mapped = map_heads(inst, classes)
     core = inst.where(F.col("gold").isin("A0", "A1", "A2", "A3"))
     return compare(
@@ -181,11 +181,11 @@ def consistency_all(s, d) -> DataFrame:
 
 
 def sign_tests(s, d) -> DataFrame:
-    inst = order_roles(s, d)
-    base = syntactic_baseline(inst)
+    inst = cut(order_roles(s, d))
+    base = cut(syntactic_baseline(inst))
     out = None
     for m in ("agglomerative", "propagation", "single_layer"):
-        r = sign_test(RoleInducer(m).assign(inst), base, m=1_000, n_samples=30).select(F.lit(m).alias("method"), "*")
+        r = sign_test(cut(RoleInducer(m).assign(inst)), base, m=1_000, n_samples=30).select(F.lit(m).alias("method"), "*")
         out = r if out is None else out.unionByName(r)
     return out
 
