@@ -47,7 +47,8 @@ def tumbling_counts(events: DataFrame, width: str = "1 hour", slide: str | None
 
 def stream_stats(events: DataFrame, watermark: str = WATERMARK) -> DataFrame:
     """Streaming form of the counts; each id counts once while it is within the watermark."""
-    return tumbling_counts(events.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["event_id"]))
+    timed = events.withColumn("ts", F.col("ts").cast("timestamp"))  # watermarks need an instant
+    return tumbling_counts(timed.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["event_id"]))
 
 
 def recluster_batch(store: str, on_result: Callable[[DataFrame], None]):
