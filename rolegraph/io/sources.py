@@ -34,7 +34,7 @@ def read_constituents(spark: SparkSession, path: str) -> DataFrame:
     blocks = spark.read.option("lineSep", "\n\n").text(path).where(F.trim("value") != "")
     cells = F.transform(F.filter(F.split("value", "\n"), lambda x: F.length(F.trim(x)) > 0), lambda x: F.split(x, "\t", -1))
     node = lambda c: F.struct(
-        c[0].cast("int").alias("node"), c[1].cast("int").alias("parent"), c[2].alias("cat"), c[3].alias("fn"), F.try_element_at(c, F.lit(5)).try_cast("int").alias("token")
+        c[0].cast("int").alias("node"), c[1].try_cast("int").alias("parent"), c[2].alias("cat"), c[3].alias("fn"), F.try_element_at(c, F.lit(5)).try_cast("int").alias("token")
     )
     return blocks.select(F.xxhash64("value").alias("sent_id"), F.transform(cells, node).alias("nodes"))
 

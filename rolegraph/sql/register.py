@@ -6,6 +6,7 @@ import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType
 
 from rolegraph.io.sources import DependencySource, load_table
 from rolegraph.partition.thresholds import ThresholdSchedule
@@ -23,7 +24,7 @@ class ThresholdSteps:
             yield n, level, b, beta, gamma
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def abs_max(values: pd.Series) -> float:
     """The value of largest magnitude, with its sign: best alignment of mixed similarities."""
     values = values.dropna()
