@@ -1,12 +1,12 @@
 """Substring dedup: every window of `width` words is hashed, and words under repeated windows go.
 
-Documents are dealt into groups of a few megabytes by a hash of their key. A group rolls a
-Rabin-Karp hash over all its windows (64 + 32 bits), keeps one entry for each distinct window and
+Documents are dealt into groups of about a megabyte by a hash of their key. A group rolls a
+Rabin-Karp hash over all its windows (64 + 16 bits), keeps one entry for each distinct window and
 sends the entries, packed in arrays, to buckets by hash range; a window seen twice inside the group
 travels as such, so a window that fills a third of the corpus is one entry a group. A bucket sorts
 its entries, marks those met twice, and answers each group with one bit an entry. The group then
 rolls the same hashes again, reads the bits, merges repeated windows into maximal intervals and cuts
-them. Window hashes are thus shuffled once, in 12 bytes, and never joined back row by row.
+them. Window hashes are thus shuffled once, in 10 bytes, and never joined back row by row.
 
 Edge cases: null is an empty text; texts under `width` words have no window and stay whole; equal
 rows are each other's repeats and both lose their windows; an empty table gives no rows.
@@ -31,7 +31,7 @@ def window_hashes(texts: Texts, width: int):
     n = max(0, len(h) - width + 1)
     inside = np.flatnonzero(words.doc[:n] == words.doc[width - 1 :][:n]) if n else np.zeros(0, np.int64)
     long_hash = mixed(rolling(h, width, 0x9E3779B97F4A7C15))[inside] if n else np.zeros(0, np.uint64)
-    check = (mixed(rolling(mixed(h), width, 0xC2B2AE3D27D4EB4F))[inside] >> np.uint64(32)).astype(np.uint32) if n else np.zeros(0, np.uint32)
+    check = (mixed(rolling(mixed(h), width, 0xC2B2AE3D27D4EB4F))[inside] >> np.uint64(48)).astype(np.uint16) if n else np.zeros(0, np.uint16)
     return words, inside, long_hash, check
 
 
@@ -51,7 +51,7 @@ def _texts(table: pa.Table, name: str) -> Texts:
     return Texts(pa.concat_arrays([c.cast(pa.large_string()) for c in table.column(name).chunks] or [pa.array([], pa.large_string())]))
 
 
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 35, group_bytes: int = 4 << 20, bucket_words: int = 1 << 20) -> DataFrame:
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 35, group_bytes: int = 1 << 20, bucket_words: int = 1 << 18) -> DataFrame:
     """Per document: doc_id, n_words, n_removed, kept_text and kept_sha256.
 
     group_bytes: text of a group; bucket_words: entries of a bucket, on average. Both bound the
@@ -84,7 +84,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
     def answer(table: pa.Table) -> pa.Table:
         longs = [np.frombuffer(x, np.uint64) for x in table.column("long").to_pylist()]
-        checks = [np.frombuffer(x, np.uint32) for x in table.column("check").to_pylist()]
+        checks = [np.frombuffer(x, np.uint16) for x in table.column("check").to_pylist()]
         sizes = [len(x) for x in longs]
         local = [np.unpackbits(np.frombuffer(x, np.uint8), count=n).astype(bool) for x, n in zip(table.column("twice").to_pylist(), sizes, strict=True)]
         _, _, met, entry = distinct(np.concatenate(longs), np.concatenate(checks))
