@@ -37,12 +37,16 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+_local: list[str] = []
+
+
 def shared_dir(spark: SparkSession) -> str:
     """A new folder below spark.checkpoint.dir; only where that is unset, a local one (tests)."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
-        base = "file://" + tempfile.mkdtemp(prefix="llm-")
-        spark.conf.set("spark.checkpoint.dir", base)
+        if not _local:
+            _local.append("file://" + tempfile.mkdtemp(prefix="llm-"))
+        base = _local[0]
     return f"{base.rstrip('/')}/llm-{uuid.uuid4().hex}"
 
 
