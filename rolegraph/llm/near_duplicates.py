@@ -3,14 +3,16 @@
 Instead of L tables with k minhashes each, two small collections of `side` sketches with k/2 minhashes
 are computed, and the table keys are all side x side pairs of one sketch from each: 2 * side * k/2
 minhashes serve side squared tables. Texts with equal shingle sets form one class first, found by a
-128-bit hash of the set, so copies cost one row each however many there are. In every table bucket
-the classes meet a representative drawn by hash; pairs are checked on the full sets, and links are
-joined to components. Rounds follow in which only members of different components of a bucket meet,
-with other representatives, until a round has nothing new to check or links nothing twice in a row.
+128-bit hash of the set, so copies cost one row each however many there are. Keys are formed only from
+sketches that some other class shares. In every bucket the classes meet a representative drawn by
+hash; pairs whose minhashes agree often enough are checked on the full sets, and links are joined to
+components. Rounds follow in which only members of different components of a bucket meet, with
+other representatives, until a round has nothing new to check or, from the third on, links nothing.
 
 Chance to miss: a link of similarity s shares no table with probability 1 - (1 - (1 - s^k')^side)^2,
-k' minhashes a sketch; 0.0009 at the threshold for the defaults. No cap drops partners: each round
-checks the `per_round` most promising pairs of a class, and the rest stays for the rounds after.
+k' minhashes a sketch: 0.001 at 0.85 for the defaults; the minhash estimate drops one at the threshold
+with a chance of about 1e-5. No cap drops partners: a round checks the `per_round` most promising
+pairs of a class, and the rest stays for the rounds after.
 
 Edge cases: null, empty and wordless texts have no shingles and are alone, as is a row without an id;
 one or two words form one shingle; equal rows are copies of each other; a null id loses to any other.
@@ -21,12 +23,17 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from rolegraph.llm.common import Texts, load, map_texts, mixed, require_columns, staged
 from rolegraph.llm.components import connected_components
 
 
+#: Tables of at most this many rows (pairs, or one row of about 120 bytes a class) are broadcast; larger ones are joined by shuffle.
+BROADCAST_ROWS = 100_000
+
+
 def shingles(texts: Texts, width: int) -> tuple[np.ndarray, np.ndarray]:
     """Document and hash of every distinct shingle, sorted by both. A shorter text is one shingle."""
     words = texts.words(lower=True)
@@ -61,7 +68,7 @@ def class_key(s: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]
 
 
 def signatures(docs: DataFrame, id_col: str, text_col: str, width: int, side: int, each: int, seed: int, carry: list[Column]) -> DataFrame:
-    """Adds n_shingles, the class hashes c1 and c2, and `sketch`: 2 * side longs (nulls for an empty set)."""
+    """Adds n_shingles, the class hashes c1 and c2, `sketch` (2 * side longs) and `mins` (16 bits of each minhash)."""
     rng = np.random.Generator(np.random.PCG64(seed))
     mult = rng.integers(1, 2**63, 2 * side * each, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
     plus = rng.integers(0, 2**63, 2 * side * each, dtype=np.uint64)
@@ -73,6 +80,7 @@ def signatures(docs: DataFrame, id_col: str, text_col: str, width: int, side: in
             have = np.flatnonzero(n)
             first = (np.cumsum(n) - n)[have]
             sketch = np.zeros((texts.n, 2 * side), np.uint64)
+            mins = np.zeros((texts.n, 2 * side * each), np.uint16)
             c1, c2 = np.zeros(texts.n, np.int64), np.zeros(texts.n, np.int64)
             if len(have):
                 c1[have], c2[have] = class_key(s, first)
@@ -80,12 +88,13 @@ def signatures(docs: DataFrame, id_col: str, text_col: str, width: int, side: in
                     x = s * mult[k] + plus[k]
                     low = np.minimum.reduceat(x ^ (x >> np.uint64(29)), first)
                     sketch[have, k // each] = mixed(sketch[have, k // each] * np.uint64(31) + low)
+                    mins[have, k] = (mixed(low) >> np.uint64(48)).astype(np.uint16)
             lists = pa.FixedSizeListArray.from_arrays(pa.array(sketch.view(np.int64).ravel()), 2 * side).cast(pa.list_(pa.int64()))
-            return {"n_shingles": n, "c1": c1, "c2": c2, "sketch": lists}
+            return {"n_shingles": n, "c1": c1, "c2": c2, "sketch": lists, "mins": pa.array([m.tobytes() for m in mins], pa.binary())}
 
         return run
 
-    return map_texts(docs, kernel, "n_shingles long, c1 long, c2 long, sketch array<long>", carry, text_col)
+    return map_texts(docs, kernel, "n_shingles long, c1 long, c2 long, sketch array<long>, mins binary", carry, text_col)
 
 
 def shingle_sets(docs: DataFrame, text_col: str, width: int, carry: list[Column]) -> DataFrame:
@@ -111,9 +120,9 @@ def near_duplicates(
     text_col: str = "text",
     shingle_words: int = 5,
     percent: int = 80,
-    side: int = 7,
-    each: int = 2,
-    per_round: int = 4,
+    side: int = 8,
+    each: int = 3,
+    per_round: int = 3,
     max_rounds: int = 12,
     seed: int = 99,
 ) -> DataFrame:
@@ -129,19 +138,20 @@ def near_duplicates(
     classes = staged(
         rows.where("cls IS NOT NULL")
         .groupBy("cls")
-        .agg(F.min(F.struct(F.col("doc_id").isNull().alias("x"), "doc_id", "row_key")).alias("m"), F.first("n_shingles").alias("n"), F.first("sketch").alias("sketch"))
-        .select("cls", "n", "sketch", F.col("m.doc_id").alias("least_id"), F.col("m.row_key").alias("row_key"))
+        .agg(F.min(F.struct(F.col("doc_id").isNull().alias("x"), "doc_id", "row_key")).alias("m"), F.first("n_shingles").alias("n"), F.first("sketch").alias("sketch"), F.first("mins").alias("mins"))
+        .select("cls", "n", "sketch", "mins", F.col("m.doc_id").alias("least_id"), F.col("m.row_key").alias("row_key"))
     )
-    keys = F.array(*[F.xxhash64(F.lit(i * side + j), F.col("sketch")[i], F.col("sketch")[side + j]) for i in range(side) for j in range(side)])
-    members = classes.select("cls", "n", F.explode(keys).alias("bucket"))
-    shared = members.groupBy("bucket").agg(F.count("*").alias("k"), F.min("cls").alias("low")).where("k > 1").select("bucket")
-    members = staged(members.join(shared, "bucket", "left_semi"))
-
-    links = checked = sets = None
-    roots = members.select("cls").distinct().select(F.col("cls").alias("node"), F.col("cls").alias("root"))
-    idle = 0
-    for turn in range(max_rounds):
-        labelled = members.join(roots, members["cls"] == roots["node"], "left").select("bucket", "cls", "n", F.coalesce("root", "cls").alias("root"))
+    members = staged(_buckets(classes, side))
+    active = staged(members.select("cls").distinct())
+    n_active = active.count()
+    small = lambda df: F.broadcast(df) if n_active <= BROADCAST_ROWS else df  # noqa: E731  tables with a row a class
+    mins = small(staged(classes.join(active, "cls", "left_semi").select("cls", "mins")))
+    sets = staged(_sets_of(docs, small(classes.join(active, "cls", "left_semi").select("cls", "row_key")), key, text_col, shingle_words))
+
+    roots = active.select("cls", F.col("cls").alias("root"))
+    linked = checked = None
+    for turn in range(max_rounds if n_active else 0):
+        labelled = members.join(small(roots), "cls")
         luck = F.xxhash64(F.lit(turn), F.col("bucket"), F.col("cls"))
         chosen = labelled.groupBy("bucket").agg(F.min(F.struct(luck.alias("l"), "cls", "n", "root")).alias("r"))
         pairs = (
@@ -149,35 +159,30 @@ def near_duplicates(
             .where(F.col("root") != F.col("r.root"))
             .where(F.least("n", "r.n") * 100 >= F.greatest("n", "r.n") * percent)
             .select(F.least("cls", "r.cls").alias("a"), F.greatest("cls", "r.cls").alias("b"))
-            .groupBy("a", "b")
-            .agg(F.count("*").alias("tables"))
+            .distinct()
         )
         if checked is not None:
             pairs = pairs.join(checked, ["a", "b"], "left_anti")
-        pairs = staged(_best_partners(pairs, per_round))
-        if pairs.isEmpty():
+        pairs = staged(_best_partners(_estimated(pairs, mins, 2 * side * each, percent / 100), per_round))
+        n_pairs = pairs.count()
+        if not n_pairs:
             break
-        needed = pairs.select(F.col("a").alias("cls")).unionByName(pairs.select(F.col("b").alias("cls"))).distinct()
-        fresh = needed if sets is None else needed.join(sets.select("cls"), "cls", "left_anti")
-        fresh = staged(_sets_of(docs, fresh, classes, key, text_col, shingle_words))
-        sets = fresh if sets is None else sets.unionByName(fresh)
-        tested = staged(_verified(pairs, sets, percent))
+        tested = staged(_verified(pairs, n_pairs, sets, percent))
         checked = tested.select("a", "b") if checked is None else checked.unionByName(tested.select("a", "b"))
         found = tested.where("linked").select("a", "b")
         if found.isEmpty():
-            idle += 1
-            if idle > 1:
+            if turn > 1:
                 break
             continue
-        idle = 0
-        links = found if links is None else links.unionByName(found)
-        roots = connected_components(links)
+        linked = True
+        # Components so far are single nodes: only links between their roots are joined anew.
+        at = lambda c: small(roots.select(F.col("cls").alias(c), F.col("root").alias(f"r{c}")))  # noqa: E731, B023
+        joined = connected_components(found.join(at("a"), "a").join(at("b"), "b"), "ra", "rb")
+        moved = small(joined.select(F.col("node").alias("root"), F.col("root").alias("to")))
+        roots = staged(roots.join(moved, "root", "left").select("cls", F.coalesce("to", "root").alias("root")))
     named = classes.select("cls", "least_id")
-    if links is not None:
-        named = staged(
-            named.join(roots, named["cls"] == roots["node"], "left")
-            .select("cls", "least_id", F.coalesce("root", "cls").alias("root"))
-        )
+    if linked:
+        named = staged(named.join(roots, "cls", "left").select("cls", "least_id", F.coalesce("root", "cls").alias("root")))
         least = named.groupBy("root").agg(F.min("least_id").alias("component_id"))
         named = named.join(least, "root").select("cls", "component_id")
     else:
@@ -186,33 +191,58 @@ def near_duplicates(
     return out.select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"), "row_key")
 
 
-def _best_partners(pairs: DataFrame, per_round: int) -> DataFrame:
-    """For each class its per_round pairs with the most tables in common; a pair stays if either side names it."""
-    from pyspark.sql import Window as W
+def _buckets(classes: DataFrame, side: int) -> DataFrame:
+    """bucket, cls, n for every table bucket that holds two classes or more."""
+    parts = classes.select("cls", "n", F.posexplode("sketch").alias("pos", "val"))
+    common = parts.groupBy("pos", "val").agg(F.count("*").alias("k")).where("k > 1").select("pos", "val")
+    shared = parts.join(common, ["pos", "val"], "left_semi").groupBy("cls", "n").agg(F.collect_list(F.struct("pos", "val")).alias("s"))  # 2 * side at most
+    one, two = F.filter("s", lambda x: x["pos"] < side), F.filter("s", lambda x: x["pos"] >= side)
+    keys = F.flatten(F.transform(one, lambda x: F.transform(two, lambda y: F.xxhash64(x["pos"], y["pos"], x["val"], y["val"]))))
+    members = shared.select("cls", "n", F.explode(keys).alias("bucket"))
+    full = members.groupBy("bucket").agg(F.count("*").alias("k")).where("k > 1").select("bucket")
+    return members.join(full, "bucket", "left_semi").select("bucket", "cls", "n")
+
+
+def _estimated(pairs: DataFrame, mins: DataFrame, n: int, least: float) -> DataFrame:
+    """Pairs with the number of minhashes they agree in, where it does not rule the similarity out."""
+    floor = n * (least - 4.3 * (least * (1 - least) / n) ** 0.5)
 
-    score = [F.col("tables").desc(), F.xxhash64("a", "b")]
-    mine = F.row_number().over(W.partitionBy("b").orderBy(*score))
-    yours = F.row_number().over(W.partitionBy("a").orderBy(*score))
-    return pairs.withColumn("ra", yours).withColumn("rb", mine).where((F.col("ra") <= per_round) | (F.col("rb") <= per_round)).select("a", "b")
+    def run(batches):
+        for batch in batches:
+            x, y = (np.frombuffer(b"".join(batch.column(k).to_pylist()), np.uint16).reshape(-1, n) for k in (2, 3))
+            same = (x == y).sum(axis=1)
+            keep = np.flatnonzero(same >= floor)
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(keep)), batch.column(1).take(pa.array(keep)), pa.array(same[keep].astype(np.int64))], names=["a", "b", "same"])
 
+    one, two = mins.select(F.col("cls").alias("a"), F.col("mins").alias("x")), mins.select(F.col("cls").alias("b"), F.col("mins").alias("y"))
+    return pairs.join(one, "a").join(two, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long, same long")
 
-def _sets_of(docs: DataFrame, wanted: DataFrame, classes: DataFrame, key: Column, text_col: str, width: int) -> DataFrame:
-    """Full sets of classes, from the one row that stands for each."""
-    keys = wanted.join(classes.select("cls", "row_key"), "cls")
-    texts = docs.select(key.alias("row_key"), F.col(text_col).alias("__set_text")).join(keys, "row_key")
+
+def _best_partners(pairs: DataFrame, per_round: int) -> DataFrame:
+    """For each class its per_round most similar pairs; a pair stays if either side names it."""
+    both = pairs.select(F.col("a").alias("c"), "a", "b", "same").unionByName(pairs.select(F.col("b").alias("c"), "a", "b", "same"))
+    rank = F.row_number().over(W.partitionBy("c").orderBy(F.col("same").desc(), F.xxhash64("a", "b")))
+    return both.withColumn("r", rank).where(F.col("r") <= per_round).select("a", "b").distinct()
+
+
+def _sets_of(docs: DataFrame, wanted: DataFrame, key: Column, text_col: str, width: int) -> DataFrame:
+    """Full sets of classes (cls, row_key), from the one row that stands for each."""
+    texts = docs.select(key.alias("row_key"), F.col(text_col).alias("__set_text")).join(wanted, "row_key")
     made = shingle_sets(texts, "__set_text", width, [F.col("cls")])
     return made.select("cls", "members").dropDuplicates(["cls"])
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def _verified(pairs: DataFrame, n_pairs: int, sets: DataFrame, percent: int) -> DataFrame:
+    """a, b, linked. A few pairs go to the sets, so that only the sets of pairs are shuffled."""
     one = sets.select(F.col("cls").alias("a"), F.col("members").alias("ma"))
     two = sets.select(F.col("cls").alias("b"), F.col("members").alias("mb"))
+    if n_pairs <= BROADCAST_ROWS:
+        joined = one.join(F.broadcast(pairs), "a").join(two.join(F.broadcast(pairs), "b"), ["a", "b"])
+    else:
+        joined = pairs.join(one, "a").join(two, "b")
     both = F.size(F.array_intersect("ma", "mb"))
-    return (
-        pairs.join(one, "a")
-        .join(two, "b")
-        .select("a", "b", both.alias("both"), (F.size("ma") + F.size("mb")).alias("sum"))
-        .select("a", "b", (F.col("both") * 100 >= (F.col("sum") - F.col("both")) * percent).alias("linked"))
+    return joined.select("a", "b", both.alias("both"), (F.size("ma") + F.size("mb")).alias("sum")).select(
+        "a", "b", (F.col("both") * 100 >= (F.col("sum") - F.col("both")) * percent).alias("linked")
     )
 
 
