@@ -16,6 +16,8 @@ url and html are read, so other columns cannot clash.
 
 from __future__ import annotations
 
+import base64
+import hashlib
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -29,6 +31,7 @@ from rolegraph.llm.common import load, require_columns, shared_dir, staged
 CRLF = "\r\n"
 OPENING = "\nWARC/1."
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
+BROADCAST_ROWS = 50_000  # of about 60 bytes
 BASE32_OF_CONV = ("0123456789ABCDEFGHIJKLMNOPQRSTUV", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567")
 
 
@@ -45,9 +48,13 @@ def write_warc(pages: DataFrame, path: str, min_bytes: int = 0, date: str = "202
     payload = F.coalesce(F.col(html_col).cast("string"), F.lit(""))
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), payload.alias("payload"))
     rows = rows.withColumn("digest", sha1_base32(F.col("payload").cast("binary")))
-    newest = rows.groupBy("digest").agg(F.max("page_id").alias("newest"))
-    rows = rows.join(newest, "digest").withColumn(
-        "revisit", (F.octet_length("payload") >= min_bytes) & ~F.col("page_id").eqNullSafe(F.col("newest"))
+    # Only payloads that occur again need their newest id; the payloads themselves stay where they are read
+    # while those digests are within a checked bound.
+    again = rows.groupBy("digest").agg(F.max("page_id").alias("newest"), F.count("*").alias("k")).where("k > 1").select("digest", "newest")
+    again = staged(again)
+    again = F.broadcast(again) if again.count() <= BROADCAST_ROWS else again
+    rows = rows.join(again, "digest", "left").withColumn(
+        "revisit", F.col("newest").isNotNull() & (F.octet_length("payload") >= min_bytes) & ~F.col("page_id").eqNullSafe(F.col("newest"))
     )
     urn = lambda c: F.concat(F.lit("<urn:page:"), F.coalesce(F.col(c).cast("string"), F.lit("none")), F.lit(">"))
     address = F.regexp_replace(F.trim("url"), r"[\x00-\x20\x7F]", "%20")
@@ -74,21 +81,39 @@ def write_warc(pages: DataFrame, path: str, min_bytes: int = 0, date: str = "202
     record.write.option("lineSep", CRLF + CRLF).text(path)
 
 
-def _parts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Cuts of splits in file order -> place in the split, bytes, and what the header says if it is one."""
-    file = block = None
-    place = 0
-    for batch in batches:
-        out = []
-        for f, b, value in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
-            if (f, b) != (file, block):
-                file, block, place = f, b, 0
-            value = value or b""
-            out.append((f, b, place, value, *_header(value, first=place == 0 and b == 0)))
-            place += len(value) + len(OPENING)
-        names = ["file", "block", "place", "bytes", "head", "length"]
-        kinds = [pa.string(), pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.int64()]
-        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True) if out else [[]] * 6, kinds, strict=True)], names=names)
+PART = "file string, block long, place long, size long, head long, length long, header binary, payload_bytes long, payload_digest string, bytes binary"
+
+
+def _parts(with_blocks: bool):
+    """Cuts of splits in file order -> place in the split, and what the header says if the cut is one.
+
+    A record that its cut holds whole has its payload measured here, and without with_blocks its bytes
+    go no further.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        file = block = None
+        place = 0
+        names = [c.split()[0] for c in PART.split(", ")]
+        kinds = [{"string": pa.string(), "long": pa.int64(), "binary": pa.binary()}[c.split()[1]] for c in PART.split(", ")]
+        for batch in batches:
+            out = []
+            for f, b, value in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
+                if (f, b) != (file, block):
+                    file, block, place = f, b, 0
+                value = value or b""
+                head, length = _header(value, first=place == 0 and b == 0)
+                n = digest = None
+                whole = head is not None and head + length <= len(value)
+                if whole:
+                    body = value[head : head + length]
+                    payload = body[body.find(b"\r\n\r\n") + 4 :]
+                    n, digest = len(payload), base64.b32encode(hashlib.sha1(payload).digest()).decode()
+                out.append((f, b, place, len(value), head, length, None if head is None else value[:head], n, digest, None if whole and not with_blocks else value))
+                place += len(value) + len(OPENING)
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True) if out else [[]] * len(names), kinds, strict=True)], names=names)
+
+    return run
 
 
 def _header(value: bytes, first: bool) -> tuple[int | None, int | None]:
@@ -108,14 +133,15 @@ def _header(value: bytes, first: bool) -> tuple[int | None, int | None]:
     return None, None
 
 
-def read_warc(spark: SparkSession, path: str) -> DataFrame:
-    """Records that the chains reach: file, offset, header string, block binary."""
+def read_warc(spark: SparkSession, path: str, with_blocks: bool = True) -> DataFrame:
+    """Records that the chains reach: file, offset, header, payload_bytes and payload_digest as far as one cut
+    tells them, and block (binary; without with_blocks only where those two are null)."""
     cut = spark.read.option("lineSep", OPENING).text(path)
     cut = cut.select(F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_block_start").alias("block"), F.col("value").cast("binary").alias("bytes"))
-    parts = staged(cut.mapInArrow(_parts, "file string, block long, place long, bytes binary, head long, length long"))
+    parts = staged(cut.mapInArrow(_parts(with_blocks), PART))
     step = len(OPENING)
     # Where each split's first cut begins: all bytes of the file's earlier splits.
-    blocks = parts.groupBy("file", "block").agg(F.sum(F.octet_length("bytes") + step).alias("n"))
+    blocks = parts.groupBy("file", "block").agg(F.sum(F.col("size") + step).alias("n"))
     base = blocks.select("file", "block", (F.sum("n").over(W.partitionBy("file").orderBy("block")) - F.col("n")).alias("base"))
     begin = F.col("base") + F.col("place")
     parts = parts.join(base, ["file", "block"]).withColumn("begin", begin).withColumn("at", F.greatest(F.lit(0), F.col("begin") - (step - 1)))
@@ -123,19 +149,24 @@ def read_warc(spark: SparkSession, path: str) -> DataFrame:
     after = F.col("begin") + F.col("head") + F.col("length") + 4
     chain = parts.where("head IS NOT NULL").select("file", "at", after.alias("next"))
     reached = staged(_reached(staged(chain)))
+    if not with_blocks and not parts.where("bytes IS NULL").join(reached, ["file", "at"], "left_anti").isEmpty():
+        return read_warc(spark, path)  # a payload holds what looks like a record: its bytes are needed after all
     owner = F.last(F.when(F.col("real"), F.col("at")), ignorenulls=True).over(W.partitionBy("file").orderBy("at"))
     marks = parts.select("file", "at").join(reached.withColumn("real", F.lit(True)), ["file", "at"], "left").select("file", "at", "real", owner.alias("record"))
-    whole = parts.select("file", "at", "bytes", "head", "length").join(marks.where("record IS NOT NULL"), ["file", "at"])
-    own = whole.where("real").select("file", "record", "head", "length", "bytes")
+    whole = parts.join(marks.where("record IS NOT NULL"), ["file", "at"])
+    own = whole.where("real").select("file", "record", "head", "length", "header", "payload_bytes", "payload_digest", "bytes")
+    # Cuts inside a payload matter only to records that their first cut does not hold whole.
     rest = whole.where("real IS NULL").groupBy("file", "record").agg(F.array_sort(F.collect_list(F.struct("at", "bytes"))).alias("rest"))
     joined = own.join(rest, ["file", "record"], "left")
     opening = F.lit(OPENING.encode())
-    tail = F.aggregate(F.coalesce("rest", F.array().cast("array<struct<at:bigint,bytes:binary>>")), F.lit(b""), lambda acc, x: F.concat(acc, opening, x["bytes"]))
+    tail = F.aggregate(F.coalesce("rest", F.expr("CAST(array() AS array<struct<at:bigint,bytes:binary>>)")), F.lit(b""), lambda acc, x: F.concat(acc, opening, x["bytes"]))
     whole_bytes = F.concat("bytes", tail)
     return joined.select(
         "file",
         F.col("record").alias("offset"),
-        F.substring(F.col("bytes"), F.lit(1), F.col("head").cast("int")).cast("string").alias("header"),
+        F.col("header").cast("string").alias("header"),
+        "payload_bytes",
+        "payload_digest",
         F.substring(whole_bytes, (F.col("head") + 1).cast("int"), F.col("length").cast("int")).alias("block"),
     )
 
@@ -168,8 +199,8 @@ def page_records(records: DataFrame) -> DataFrame:
         number(field("WARC-Record-ID")).alias("page_id"),
         field("WARC-Type").alias("record_type"),
         number(field("WARC-Refers-To")).alias("refers_to"),
-        F.octet_length(payload).cast("long").alias("own_bytes"),
-        sha1_base32(payload).alias("own_digest"),
+        F.coalesce("payload_bytes", F.octet_length(payload).cast("long")).alias("own_bytes"),
+        F.coalesce("payload_digest", sha1_base32(payload)).alias("own_digest"),
     )
     read = staged(read)
     responses = read.where("record_type = 'response'").groupBy(F.col("page_id").alias("refers_to")).agg(F.first("own_bytes").alias("r_bytes"), F.first("own_digest").alias("r_digest"))
@@ -186,7 +217,7 @@ def page_records(records: DataFrame) -> DataFrame:
 def op9_warc(spark, sf_dir: str) -> DataFrame:
     path = shared_dir(spark)
     write_warc(load(spark, sf_dir, "pages"), path)
-    return page_records(read_warc(spark, path))
+    return page_records(read_warc(spark, path, with_blocks=False))
 
 
 ORACLE = """
