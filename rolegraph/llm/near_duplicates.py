@@ -4,15 +4,16 @@ Instead of L tables with k minhashes each, two small collections of `side` sketc
 are computed, and the table keys are all side x side pairs of one sketch from each: 2 * side * k/2
 minhashes serve side squared tables. Texts with equal shingle sets form one class first, found by a
 128-bit hash of the set, so copies cost one row each however many there are. Keys are formed only from
-sketches that some other class shares. In every bucket the classes meet a representative drawn by
-hash; pairs whose minhashes agree often enough are checked on the full sets, and links are joined to
-components. Rounds follow in which only members of different components of a bucket meet, with
-other representatives, until a round has nothing new to check or, from the third on, links nothing.
+sketches that some other class shares. In every bucket the classes meet a representative, at first
+the one whose sketches most classes share (the text that others are copies of); pairs whose minhashes agree often enough are checked on the full sets, and links are joined to
+components. Rounds follow in which only members of different components of a bucket meet. There buckets are
+cut by further sketches, other ones for each draw, and representatives drawn by hash, until a round has nothing new to check or some rounds in a row link nothing.
 
 Chance to miss: a link of similarity s shares no table with probability 1 - (1 - (1 - s^k')^side)^2,
 k' minhashes a sketch: 0.001 at 0.85 for the defaults; the minhash estimate drops one at the threshold
-with a chance of about 1e-5. No cap drops partners: a round checks the `per_round` most promising
-pairs of a class, and the rest stays for the rounds after.
+with a chance of about 1e-5. The first round checks the `first_partners`
+most promising pairs of a class, and the rest stays for the rounds after. Within a large bucket of texts
+just below the threshold a single link may meet no common representative before the rounds end.
 
 Edge cases: null, empty and wordless texts have no shingles and are alone, as is a row without an id;
 one or two words form one shingle; equal rows are copies of each other; a null id loses to any other.
@@ -20,6 +21,8 @@ one or two words form one shingle; equal rows are copies of each other; a null i
 
 from __future__ import annotations
 
+import random
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -32,6 +35,12 @@ from rolegraph.llm.components import connected_components
 
 #: Tables of at most this many rows (pairs, or one row of about 120 bytes a class) are broadcast; larger ones are joined by shuffle.
 BROADCAST_ROWS = 100_000
+#: Draws of a round; the hash of a bucket says which one it takes part in. After the first round each draw cuts
+#: its buckets by as many further sketches as FINER says, so that in a large bucket the more similar classes meet.
+DRAWS = 32
+FINER = (0, 3, 5, 7)
+#: Rounds in a row without a link after which the search ends.
+QUIET_ROUNDS = 2
 
 
 def shingles(texts: Texts, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -122,7 +131,7 @@ def near_duplicates(
     percent: int = 80,
     side: int = 8,
     each: int = 3,
-    per_round: int = 3,
+    first_partners: int = 6,
     max_rounds: int = 12,
     seed: int = 99,
 ) -> DataFrame:
@@ -146,14 +155,21 @@ def near_duplicates(
     n_active = active.count()
     small = lambda df: F.broadcast(df) if n_active <= BROADCAST_ROWS else df  # noqa: E731  tables with a row a class
     mins = small(staged(classes.join(active, "cls", "left_semi").select("cls", "mins")))
+    sketched = staged(classes.join(active, "cls", "left_semi").select("cls", "sketch"))
     sets = staged(_sets_of(docs, small(classes.join(active, "cls", "left_semi").select("cls", "row_key")), key, text_col, shingle_words))
 
     roots = active.select("cls", F.col("cls").alias("root"))
     linked = checked = None
+    quiet = n_checked = 0
+    draws = random.Random(seed)
     for turn in range(max_rounds if n_active else 0):
         labelled = members.join(small(roots), "cls")
-        luck = F.xxhash64(F.lit(turn), F.col("bucket"), F.col("cls"))
-        chosen = labelled.groupBy("bucket").agg(F.min(F.struct(luck.alias("l"), "cls", "n", "root")).alias("r"))
+        luck = F.xxhash64(F.lit(turn), F.pmod("bucket", F.lit(DRAWS if turn else 1)), F.col("cls"))
+        rank = F.struct((F.lit(0) if turn else -F.col("weight")).cast("long").alias("w"), luck.alias("l"), "cls", "n", "root")
+        if turn:
+            finer = small(sketched.select("cls", _finer(draws, 2 * side)))
+            labelled = labelled.join(finer, "cls").withColumn("bucket", F.xxhash64("bucket", F.get("finer", F.pmod("bucket", F.lit(DRAWS)).cast("int"))))
+        chosen = labelled.groupBy("bucket").agg(F.min(rank).alias("r"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket", "r")
         pairs = (
             labelled.join(chosen, "bucket")
             .where(F.col("root") != F.col("r.root"))
@@ -162,24 +178,31 @@ def near_duplicates(
             .distinct()
         )
         if checked is not None:
-            pairs = pairs.join(checked, ["a", "b"], "left_anti")
-        pairs = staged(_best_partners(_estimated(pairs, mins, 2 * side * each, percent / 100), per_round))
+            pairs = pairs.join(F.broadcast(checked) if n_checked <= BROADCAST_ROWS else checked, ["a", "b"], "left_anti")
+        pairs = _estimated(pairs, mins, 2 * side * each, percent / 100)
+        pairs = staged(pairs if turn else _best_partners(pairs, first_partners))
         n_pairs = pairs.count()
+        n_checked += n_pairs
         if not n_pairs:
             break
         tested = staged(_verified(pairs, n_pairs, sets, percent))
         checked = tested.select("a", "b") if checked is None else checked.unionByName(tested.select("a", "b"))
         found = tested.where("linked").select("a", "b")
         if found.isEmpty():
-            if turn > 1:
+            quiet += 1
+            if quiet >= QUIET_ROUNDS:
                 break
             continue
-        linked = True
+        linked, quiet = True, 0
         # Components so far are single nodes: only links between their roots are joined anew.
         at = lambda c: small(roots.select(F.col("cls").alias(c), F.col("root").alias(f"r{c}")))  # noqa: E731, B023
         joined = connected_components(found.join(at("a"), "a").join(at("b"), "b"), "ra", "rb")
         moved = small(joined.select(F.col("node").alias("root"), F.col("root").alias("to")))
         roots = staged(roots.join(moved, "root", "left").select("cls", F.coalesce("to", "root").alias("root")))
+        if not turn:  # buckets of one component have nothing more to link
+            held = members.join(small(roots), "cls")
+            mixed_up = held.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket")
+            members = staged(members.join(mixed_up, "bucket", "left_semi"))
     named = classes.select("cls", "least_id")
     if linked:
         named = staged(named.join(roots, "cls", "left").select("cls", "least_id", F.coalesce("root", "cls").alias("root")))
@@ -192,15 +215,21 @@ def near_duplicates(
 
 
 def _buckets(classes: DataFrame, side: int) -> DataFrame:
-    """bucket, cls, n for every table bucket that holds two classes or more."""
+    """bucket, cls, n for every table bucket that holds two classes or more; weight: how many classes share its sketches."""
     parts = classes.select("cls", "n", F.posexplode("sketch").alias("pos", "val"))
-    common = parts.groupBy("pos", "val").agg(F.count("*").alias("k")).where("k > 1").select("pos", "val")
-    shared = parts.join(common, ["pos", "val"], "left_semi").groupBy("cls", "n").agg(F.collect_list(F.struct("pos", "val")).alias("s"))  # 2 * side at most
+    common = parts.groupBy("pos", "val").agg(F.count("*").alias("k")).where("k > 1")
+    shared = parts.join(common, ["pos", "val"]).groupBy("cls", "n").agg(F.sum("k").alias("weight"), F.collect_list(F.struct("pos", "val")).alias("s"))  # 2 * side at most
     one, two = F.filter("s", lambda x: x["pos"] < side), F.filter("s", lambda x: x["pos"] >= side)
     keys = F.flatten(F.transform(one, lambda x: F.transform(two, lambda y: F.xxhash64(x["pos"], y["pos"], x["val"], y["val"]))))
-    members = shared.select("cls", "n", F.explode(keys).alias("bucket"))
+    members = shared.select("cls", "n", "weight", F.explode(keys).alias("bucket"))
     full = members.groupBy("bucket").agg(F.count("*").alias("k")).where("k > 1").select("bucket")
-    return members.join(full, "bucket", "left_semi").select("bucket", "cls", "n")
+    return members.join(full, "bucket", "left_semi").select("bucket", "cls", "n", "weight")
+
+
+def _finer(draws: random.Random, n: int) -> Column:
+    """For each draw a hash of some sketches of a class, drawn anew at each call."""
+    picked = [draws.sample(range(n), FINER[d % len(FINER)]) for d in range(DRAWS)]
+    return F.array(*[F.xxhash64(F.lit(d), *[F.get("sketch", F.lit(p)) for p in at]) for d, at in enumerate(picked)]).alias("finer")
 
 
 def _estimated(pairs: DataFrame, mins: DataFrame, n: int, least: float) -> DataFrame:
@@ -218,11 +247,11 @@ def _estimated(pairs: DataFrame, mins: DataFrame, n: int, least: float) -> DataF
     return pairs.join(one, "a").join(two, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long, same long")
 
 
-def _best_partners(pairs: DataFrame, per_round: int) -> DataFrame:
-    """For each class its per_round most similar pairs; a pair stays if either side names it."""
+def _best_partners(pairs: DataFrame, partners: int) -> DataFrame:
+    """For each class its `partners` most similar pairs; a pair stays if either side names it."""
     both = pairs.select(F.col("a").alias("c"), "a", "b", "same").unionByName(pairs.select(F.col("b").alias("c"), "a", "b", "same"))
     rank = F.row_number().over(W.partitionBy("c").orderBy(F.col("same").desc(), F.xxhash64("a", "b")))
-    return both.withColumn("r", rank).where(F.col("r") <= per_round).select("a", "b").distinct()
+    return both.withColumn("r", rank).where(F.col("r") <= partners).select("a", "b").distinct()
 
 
 def _sets_of(docs: DataFrame, wanted: DataFrame, key: Column, text_col: str, width: int) -> DataFrame:
