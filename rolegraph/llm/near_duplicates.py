@@ -35,10 +35,12 @@ from rolegraph.llm.components import connected_components
 
 #: Tables of at most this many rows (pairs, or one row of about 120 bytes a class) are broadcast; larger ones are joined by shuffle.
 BROADCAST_ROWS = 100_000
-#: Draws of a round; the hash of a bucket says which one it takes part in. After the first round each draw cuts
+#: Draws of a round; the hash of a bucket says which of them it takes part in. After the first round each draw cuts
 #: its buckets by as many further sketches as FINER says, so that in a large bucket the more similar classes meet.
 DRAWS = 32
-FINER = (0, 3, 5, 7)
+FINER = (1, 3, 5, 7)
+#: Draws that a bucket takes part in in one round; each cuts it in another way.
+TRIES = 4
 #: Rounds in a row without a link after which the search ends.
 QUIET_ROUNDS = 2
 
@@ -132,7 +134,7 @@ def near_duplicates(
     side: int = 8,
     each: int = 3,
     first_partners: int = 6,
-    max_rounds: int = 12,
+    max_rounds: int = 6,
     seed: int = 99,
 ) -> DataFrame:
     """Per document: doc_id, n_shingles, component_id (least id reachable), kept, and row_key.
@@ -164,11 +166,15 @@ def near_duplicates(
     draws = random.Random(seed)
     for turn in range(max_rounds if n_active else 0):
         labelled = members.join(small(roots), "cls")
-        luck = F.xxhash64(F.lit(turn), F.pmod("bucket", F.lit(DRAWS if turn else 1)), F.col("cls"))
-        rank = F.struct((F.lit(0) if turn else -F.col("weight")).cast("long").alias("w"), luck.alias("l"), "cls", "n", "root")
         if turn:
             finer = small(sketched.select("cls", _finer(draws, 2 * side)))
-            labelled = labelled.join(finer, "cls").withColumn("bucket", F.xxhash64("bucket", F.get("finer", F.pmod("bucket", F.lit(DRAWS)).cast("int"))))
+            again = F.explode(F.array(*[F.pmod(F.col("bucket") + 11 * j, F.lit(DRAWS)).cast("int") for j in range(TRIES)])).alias("draw")
+            labelled = labelled.join(finer, "cls").select("cls", "n", "root", "weight", "bucket", "finer", again)
+            labelled = labelled.withColumn("bucket", F.xxhash64("bucket", F.get("finer", F.col("draw")))).drop("finer")
+        else:
+            labelled = labelled.withColumn("draw", F.lit(0))
+        luck = F.xxhash64(F.lit(turn), F.col("draw"), F.col("cls"))
+        rank = F.struct((F.lit(0) if turn else -F.col("weight")).cast("long").alias("w"), luck.alias("l"), "cls", "n", "root")
         chosen = labelled.groupBy("bucket").agg(F.min(rank).alias("r"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket", "r")
         pairs = (
             labelled.join(chosen, "bucket")
