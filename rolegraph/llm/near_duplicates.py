@@ -8,12 +8,13 @@ sketches that some other class shares. In every bucket the classes meet a repres
 the one whose sketches most classes share (the text that others are copies of); pairs whose minhashes agree often enough are checked on the full sets, and links are joined to
 components. Rounds follow in which only members of different components of a bucket meet. There buckets are
 cut by further sketches, other ones for each draw, and representatives drawn by hash, until a round has nothing new to check or some rounds in a row link nothing.
+The rounds only join most of a group cheaply. What they leave is finished member by member: in every
+bucket that still holds several components, each class outside its largest one meets all others there,
+tile by tile, and every pair that the minhashes do not rule out is checked on the full sets.
 
 Chance to miss: a link of similarity s shares no table with probability 1 - (1 - (1 - s^k')^side)^2,
-k' minhashes a sketch: 0.001 at 0.85 for the defaults; the minhash estimate drops one at the threshold
-with a chance of about 1e-5. The first round checks the `first_partners`
-most promising pairs of a class, and the rest stays for the rounds after. Within a large bucket of texts
-just below the threshold a single link may meet no common representative before the rounds end.
+k' minhashes a sketch: 0.001 at 0.85 for the defaults; the minhash estimate drops one at the threshold with a chance of about 1e-5. Nothing is
+lost to the size of a bucket or to the rounds.
 
 Edge cases: null, empty and wordless texts have no shingles and are alone, as is a row without an id;
 one or two words form one shingle; equal rows are copies of each other; a null id loses to any other.
@@ -43,6 +44,10 @@ FINER = (1, 3, 5, 7)
 TRIES = 4
 #: Rounds in a row without a link after which the search ends.
 QUIET_ROUNDS = 2
+#: Classes of a tile of the finish: those outside the largest component of a bucket, and those that they meet.
+TILE = (1024, 4096)
+#: Pairs that the finish looks at in one vector step.
+STEP_PAIRS = 100_000
 
 
 def shingles(texts: Texts, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -200,15 +205,16 @@ def near_duplicates(
                 break
             continue
         linked, quiet = True, 0
-        # Components so far are single nodes: only links between their roots are joined anew.
-        at = lambda c: small(roots.select(F.col("cls").alias(c), F.col("root").alias(f"r{c}")))  # noqa: E731, B023
-        joined = connected_components(found.join(at("a"), "a").join(at("b"), "b"), "ra", "rb")
-        moved = small(joined.select(F.col("node").alias("root"), F.col("root").alias("to")))
-        roots = staged(roots.join(moved, "root", "left").select("cls", F.coalesce("to", "root").alias("root")))
+        roots = _joined(roots, found, small)
         if not turn:  # buckets of one component have nothing more to link
             held = members.join(small(roots), "cls")
             mixed_up = held.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket")
             members = staged(members.join(mixed_up, "bucket", "left_semi"))
+    if n_active:
+        tiles = staged(_residual(members.join(small(roots), "cls"), small(sketched), mins, side, each, percent))
+        found = staged(_tiles_verified(tiles, sets, percent))
+        if not found.isEmpty():
+            linked, roots = True, _joined(roots, found, small)
     named = classes.select("cls", "least_id")
     if linked:
         named = staged(named.join(roots, "cls", "left").select("cls", "least_id", F.coalesce("root", "cls").alias("root")))
@@ -226,10 +232,158 @@ def _buckets(classes: DataFrame, side: int) -> DataFrame:
     common = parts.groupBy("pos", "val").agg(F.count("*").alias("k")).where("k > 1")
     shared = parts.join(common, ["pos", "val"]).groupBy("cls", "n").agg(F.sum("k").alias("weight"), F.collect_list(F.struct("pos", "val")).alias("s"))  # 2 * side at most
     one, two = F.filter("s", lambda x: x["pos"] < side), F.filter("s", lambda x: x["pos"] >= side)
-    keys = F.flatten(F.transform(one, lambda x: F.transform(two, lambda y: F.xxhash64(x["pos"], y["pos"], x["val"], y["val"]))))
-    members = shared.select("cls", "n", "weight", F.explode(keys).alias("bucket"))
+    keys = F.flatten(F.transform(one, lambda x: F.transform(two, lambda y: F.struct(F.xxhash64(x["pos"], y["pos"], x["val"], y["val"]).alias("bucket"), (x["pos"] * 2 * side + y["pos"]).cast("int").alias("tbl")))))
+    members = shared.select("cls", "n", "weight", F.inline(keys))
     full = members.groupBy("bucket").agg(F.count("*").alias("k")).where("k > 1").select("bucket")
-    return members.join(full, "bucket", "left_semi").select("bucket", "cls", "n", "weight")
+    return members.join(full, "bucket", "left_semi").select("bucket", "tbl", "cls", "n", "weight")
+
+
+def _joined(roots: DataFrame, found: DataFrame, small) -> DataFrame:
+    """Roots after the links `found`. Components so far are single nodes: only links between their roots are joined anew."""
+    at = lambda c: small(roots.select(F.col("cls").alias(c), F.col("root").alias(f"r{c}")))
+    joined = connected_components(found.select("a", "b").join(at("a"), "a").join(at("b"), "b"), "ra", "rb")
+    moved = small(joined.select(F.col("node").alias("root"), F.col("root").alias("to")))
+    return staged(roots.join(moved, "root", "left").select("cls", F.coalesce("to", "root").alias("root")))
+
+
+def _floor(n: int, least: float) -> float:
+    return n * (least - 4.3 * (least * (1 - least) / n) ** 0.5)
+
+
+def _residual(held: DataFrame, sketched: DataFrame, mins: DataFrame, side: int, each: int, percent: int) -> DataFrame:
+    """Every pair of classes of different components in one bucket that sizes and minhashes do not rule out.
+
+    Classes outside the largest component of a bucket (x) meet all others (y). Both are dealt to tiles of
+    bounded size, and a pair is given in the first table that it shares. A row is a tile: bucket, tile, its
+    `classes` that have pairs, and the pairs as places i, j in them, so rows do not grow with pairs.
+    """
+    n = 2 * side * each
+    floor = _floor(n, percent / 100)
+    parts = held.groupBy("bucket", "root").agg(F.count("*").alias("k"))
+    tops = parts.groupBy("bucket").agg(F.sum("k").alias("g"), F.max(F.struct("k", "root")).alias("m")).where("m.k < g")
+    tops = tops.select("bucket", F.col("m.root").alias("main"), F.ceil((F.col("g") - F.col("m.k")) / TILE[0]).alias("p"), F.ceil(F.col("g") / TILE[1]).alias("q"))
+    rows = held.join(tops, "bucket").withColumn("minor", F.col("root") != F.col("main"))
+    spread = lambda c: F.sequence(F.lit(0).cast("long"), F.col(c) - 1)
+    mine = lambda c: F.pmod(F.xxhash64("cls", F.lit(7)), F.col(c))
+    as_x = F.transform(spread("q"), lambda j: F.struct((mine("p") * F.col("q") + j).alias("tile"), F.lit(True).alias("x")))
+    as_y = F.transform(spread("p"), lambda i: F.struct((i * F.col("q") + mine("q")).alias("tile"), F.lit(False).alias("x")))
+    dealt = rows.select("bucket", "tbl", "cls", "n", "root", "minor", F.inline(F.when(F.col("minor"), F.concat(as_x, as_y)).otherwise(as_y)))
+    small = sketched.select("cls", F.transform("sketch", lambda v: F.shiftright(v, 32).cast("int")).alias("sketch"))
+    dealt = dealt.join(small.join(mins, "cls"), "cls")
+    dealt = dealt.repartition("bucket", "tile").sortWithinPartitions("bucket", "tile")
+
+    def pairs_of(t: pa.Table) -> pa.RecordBatch:
+        col = lambda c: t.column(c).combine_chunks().to_numpy(zero_copy_only=False)
+        bucket, tile, cls, size, root, minor, is_x, tbl = (col(c) for c in ("bucket", "tile", "cls", "n", "root", "minor", "x", "tbl"))
+        sketch = t.column("sketch").combine_chunks().flatten().to_numpy().reshape(-1, 2 * side)
+        low = np.frombuffer(b"".join(t.column("mins").to_pylist()), np.uint16).reshape(-1, n)
+        fresh = np.flatnonzero(np.concatenate([[True], (bucket[1:] != bucket[:-1]) | (tile[1:] != tile[:-1])]))
+        end = np.append(fresh[1:], len(bucket))
+        group = np.repeat(np.arange(len(fresh)), end - fresh)
+        x = np.flatnonzero(is_x)
+        y = np.flatnonzero(~is_x)
+        first, last = np.searchsorted(group[y], group[x], "left"), np.searchsorted(group[y], group[x], "right")
+        total = np.cumsum(last - first)
+        out, at = [], 0
+        while at < len(x):
+            to = max(at + 1, int(np.searchsorted(total, (total[at - 1] if at else 0) + STEP_PAIRS, "right")))
+            many = (last - first)[at:to]
+            i = np.repeat(x[at:to], many)
+            j = y[np.arange(len(i)) - np.repeat(np.cumsum(many) - many, many) + np.repeat(first[at:to], many)]
+            ok = (root[i] != root[j]) & (~minor[j] | (cls[i] < cls[j])) & (np.minimum(size[i], size[j]) * 100 >= np.maximum(size[i], size[j]) * percent)
+            i, j = i[ok], j[ok]
+            agree = sketch[i] == sketch[j]
+            ok = agree[:, :side].argmax(axis=1) * 2 * side + agree[:, side:].argmax(axis=1) + side == tbl[i]
+            i, j = i[ok], j[ok]
+            ok = (low[i] == low[j]).sum(axis=1) >= floor
+            i, j = i[ok], j[ok]
+            out.append((i, j))
+            at = to
+        i, j = (np.concatenate([o[k] for o in out] or [np.zeros(0, np.int64)]) for k in (0, 1))
+        made = {"bucket": [], "tile": [], "classes": [], "i": [], "j": []}
+        bounds = np.searchsorted(group[i], np.arange(len(fresh) + 1))
+        for k in np.flatnonzero(np.diff(bounds)):
+            ends = cls[np.stack([i[bounds[k] : bounds[k + 1]], j[bounds[k] : bounds[k + 1]]])]
+            names, place = np.unique(ends, return_inverse=True)
+            place = place.reshape(2, -1).astype(np.int32)
+            for c, v in zip(made, (bucket[fresh[k]], tile[fresh[k]], names, place[0], place[1]), strict=True):
+                made[c].append(v)
+        kinds = (pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.list_(pa.int32()))
+        return pa.RecordBatch.from_arrays([pa.array(v, kind) for v, kind in zip(made.values(), kinds, strict=True)], names=list(made))
+
+    return dealt.mapInArrow(_tile_by_tile(pairs_of), "bucket long, tile long, classes array<long>, i array<int>, j array<int>")
+
+
+def _tile_by_tile(f):
+    """A kernel over sorted rows that hands f whole tiles only, several at once."""
+
+    def run(batches):
+        left = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            t = pa.Table.from_batches([batch])
+            t = t if left is None else pa.concat_tables([left, t])
+            same = np.ones(t.num_rows, bool)
+            for c in ("bucket", "tile"):
+                same &= t.column(c).to_numpy() == t.column(c)[-1].as_py()
+            cut = int(same.argmax())  # the last tile may go on in the next batch
+            if cut:
+                yield f(t.slice(0, cut))
+            left = t.slice(cut)
+        if left is not None:
+            yield f(left)
+
+    return run
+
+
+def _tiles_verified(tiles: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """a, b: links among the pairs of tiles, checked on the full sets; of each tile as many as join its classes up."""
+    nothing = lambda kind: F.lit(None).cast(kind)
+    pairs = tiles.select("bucket", "tile", F.lit(-1).alias("at"), F.lit(0).cast("long").alias("cls"), "i", "j", nothing("array<long>").alias("members"))
+    one = tiles.select("bucket", "tile", F.posexplode("classes").alias("at", "cls")).join(sets, "cls")
+    one = one.select("bucket", "tile", "at", "cls", nothing("array<int>").alias("i"), nothing("array<int>").alias("j"), "members")
+    rows = pairs.unionByName(one).repartition("bucket", "tile").sortWithinPartitions("bucket", "tile", "at")
+
+    def links_of(t: pa.Table) -> pa.RecordBatch:
+        t = t.combine_chunks()
+        at, cls = t.column("at").to_numpy(), t.column("cls").to_numpy()
+        begin = np.flatnonzero(at < 0)
+        out = []
+        for k, end in zip(begin, np.append(begin[1:], len(at)), strict=True):
+            i, j = (t.column(c)[int(k)].values.to_numpy() for c in ("i", "j"))
+            part = t.column("members").slice(k + 1, end - k - 1).combine_chunks()
+            size = part.value_lengths().to_numpy().astype(np.int64)
+            first = np.cumsum(size) - size
+            _, token = np.unique(part.flatten().to_numpy(), return_inverse=True)
+            mark = np.zeros(len(token) and int(token.max()) + 1, bool)
+            order = np.argsort(i, kind="stable")
+            i, j = i[order], j[order]
+            root = list(range(len(size)))
+
+            def find(v: int) -> int:
+                while root[v] != v:  # noqa: B023
+                    root[v] = root[root[v]]  # noqa: B023
+                    v = root[v]  # noqa: B023
+                return v
+
+            for lo, hi in zip(*(lambda f: (f, np.append(f[1:], len(i))))(np.flatnonzero(np.diff(i, prepend=-1))), strict=True):
+                x, ys = int(i[lo]), j[lo:hi]
+                own = token[first[x] : first[x] + size[x]]
+                mark[own] = True
+                n = size[ys]
+                start = np.cumsum(n) - n
+                both = np.add.reduceat(mark[token[np.arange(n.sum()) + np.repeat(first[ys] - start, n)]], start, dtype=np.int64)
+                mark[own] = False
+                for y in ys[both * 100 >= (size[x] + n - both) * percent].tolist():
+                    u, v = find(x), find(y)
+                    if u != v:
+                        root[u] = v
+                        out.append((cls[k + 1 + x], cls[k + 1 + y]))
+        ends = np.array(out, np.int64).reshape(-1, 2)
+        return pa.RecordBatch.from_arrays([pa.array(ends[:, 0]), pa.array(ends[:, 1])], names=["a", "b"])
+
+    return rows.mapInArrow(_tile_by_tile(links_of), "a long, b long")
 
 
 def _finer(draws: random.Random, n: int) -> Column:
@@ -240,7 +394,7 @@ def _finer(draws: random.Random, n: int) -> Column:
 
 def _estimated(pairs: DataFrame, mins: DataFrame, n: int, least: float) -> DataFrame:
     """Pairs with the number of minhashes they agree in, where it does not rule the similarity out."""
-    floor = n * (least - 4.3 * (least * (1 - least) / n) ** 0.5)
+    floor = _floor(n, least)
 
     def run(batches):
         for batch in batches:

@@ -171,6 +171,30 @@ def test_near_duplicates(docs):
         assert (r["n_shingles"], r["component_id"]) == (len(sets[r["doc_id"]]), find(r["doc_id"]))
 
 
+def test_near_duplicates_finish(spark):
+    """A hub, many variants just below the threshold, and twins of some above it, which the rounds alone do not all find."""
+    rng, rows, twins = random.Random(11), [], {}
+    hub = [f"h{k}" for k in range(300)]
+    for v in range(1200):
+        own = list(hub)
+        for k in rng.sample(range(300), 9):
+            own[k] = f"v{v}x{k}"
+        rows.append((len(rows), " ".join(own)))
+        if v % 12 == 0:
+            for k in rng.sample(range(300), 6):
+                own[k] = f"t{v}x{k}"
+            rows.append((len(rows), " ".join(own)))
+            twins[len(rows) - 1] = len(rows) - 2
+    sets = {k: {tuple(t.split()[i : i + 3]) for i in range(298)} for k, t in rows}
+    true = [(a, b) for a, b in twins.items() if 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert len(true) >= 80
+    for rounds in (6, 1, 0):  # the rounds save work and decide nothing
+        found = near_duplicates.near_duplicates(df, shingle_words=3, percent=85, max_rounds=rounds)
+        at = {r["doc_id"]: r["component_id"] for r in found.collect()}
+        assert [(a, b) for a, b in true if at[a] != at[b]] == []
+
+
 def test_tiling(spark, docs, sf):
     item = " ".join(f"q{k}" for k in range(40))
     words = item.split()
