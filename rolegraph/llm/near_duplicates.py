@@ -13,7 +13,8 @@ bucket that still holds several components, each class outside its largest one m
 tile by tile, and every pair that the minhashes do not rule out is checked on the full sets.
 
 Chance to miss: a link of similarity s shares no table with probability 1 - (1 - (1 - s^k')^side)^2,
-k' minhashes a sketch: 0.001 at 0.85 for the defaults; the minhash estimate drops one at the threshold with a chance of about 1e-5. Nothing is
+k' minhashes a sketch. `side` follows from the threshold, so that this is at most MISS there (8 at 0.85,
+11 at 0.8); the minhash estimate drops one at the threshold with a chance of about 1e-5. Nothing is
 lost to the size of a bucket or to the rounds.
 
 Edge cases: null, empty and wordless texts have no shingles and are alone, as is a row without an id;
@@ -44,12 +45,22 @@ FINER = (1, 3, 5, 7)
 TRIES = 4
 #: Rounds in a row without a link after which the search ends.
 QUIET_ROUNDS = 2
+#: Largest chance that a pair at the threshold shares no table.
+MISS = 0.001
 #: Classes of a tile of the finish: those outside the largest component of a bucket, and those that they meet.
 TILE = (1024, 4096)
 #: Pairs that the finish looks at in one vector step.
 STEP_PAIRS = 100_000
 
 
+def sides(percent: int, each: int) -> int:
+    """Fewest sketches a collection at which a pair at the threshold shares no table with a chance of MISS at most."""
+    side = 1
+    while 1 - (1 - (1 - (percent / 100) ** each) ** side) ** 2 > MISS:
+        side += 1
+    return side
+
+
 def shingles(texts: Texts, width: int) -> tuple[np.ndarray, np.ndarray]:
     """Document and hash of every distinct shingle, sorted by both. A shorter text is one shingle."""
     words = texts.words(lower=True)
@@ -136,7 +147,7 @@ def near_duplicates(
     text_col: str = "text",
     shingle_words: int = 5,
     percent: int = 80,
-    side: int = 8,
+    side: int | None = None,
     each: int = 3,
     first_partners: int = 6,
     max_rounds: int = 6,
@@ -145,9 +156,10 @@ def near_duplicates(
     """Per document: doc_id, n_shingles, component_id (least id reachable), kept, and row_key.
 
     Two texts are linked when 100 * |intersection| >= percent * |union| of their shingle sets.
-    row_key = xxhash64(id, text) tells rows of one id apart.
+    row_key = xxhash64(id, text) tells rows of one id apart. side: None takes what the threshold needs.
     """
     require_columns(docs, id_col, text_col)
+    side = side or sides(percent, each)
     key = F.xxhash64(F.col(id_col), F.col(text_col))
     rows = staged(signatures(docs, id_col, text_col, shingle_words, side, each, seed, [F.col(id_col).alias("doc_id"), key.alias("row_key")]))
     rows = rows.withColumn("cls", F.when(F.col("n_shingles") > 0, F.xxhash64("c1", "c2", "n_shingles")))

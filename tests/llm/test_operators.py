@@ -195,6 +195,13 @@ def test_near_duplicates_finish(spark):
         assert [(a, b) for a, b in true if at[a] != at[b]] == []
 
 
+def test_table_shape_follows_the_threshold():
+    assert (near_duplicates.sides(85, 3), near_duplicates.sides(80, 3)) == (8, 11)
+    for percent in (60, 70, 80, 85, 90, 100):
+        side = near_duplicates.sides(percent, 3)
+        assert 1 - (1 - (1 - (percent / 100) ** 3) ** side) ** 2 <= 0.001
+
+
 def test_tiling(spark, docs, sf):
     item = " ".join(f"q{k}" for k in range(40))
     words = item.split()
