@@ -119,14 +119,16 @@ def repetition_rules(
     min_words: int = 10,
     base_percent: int = 20,
     repeat_words: int = 8,
-    max_covered: float = 0.2,
+    max_covered: float = 0.1,
     max_longest: int = 100,
+    longest_part: float = 0.05,
     carry: list | None = None,
 ) -> DataFrame:
     """Per document: counts, base verdict and the verdict of the suffix-array limits.
 
     repeat_words: shortest maximal repeat that counts; max_covered: largest part of the words inside
-    such repeats; max_longest: longest repeat allowed, in words.
+    such repeats, below base_percent as such words lie in repeated windows too; max_longest: longest
+    repeat allowed, in words; longest_part: the same as a part of the text, for repeats of more than repeat_words.
     """
     require_columns(docs, id_col, text_col)
 
@@ -154,7 +156,7 @@ def repetition_rules(
                 "n_covered_words": n_covered,
                 "longest_repeat": longest,
                 "base_failed": failed,
-                "kept": ~failed & (n_covered <= max_covered * n_words) & (longest <= max_longest),
+                "kept": ~failed & (n_covered <= max_covered * n_words) & (longest <= np.minimum(max_longest, np.maximum(repeat_words, longest_part * n_words))),
             }
 
         return run

@@ -72,6 +72,22 @@ def test_longest_repeat(spark):
         assert found[k] == best
 
 
+def test_limits_reject_what_the_base_rule_keeps(spark):
+    part = lambda a, b: [f"u{k}" for k in range(a, b)]
+    again = part(0, 8)
+    rows = [
+        (1, part(0, 200)),  # nothing repeated
+        (2, part(0, 200) + again),  # one repeat of 8 words: within all limits
+        (3, part(0, 200) + part(0, 15)),  # a repeat of 15 words, more than a twentieth of the text
+        (4, part(0, 200) + part(0, 8) + ["x"] + part(20, 28) + ["y"] + part(40, 48)),  # 48 of 226 words covered: the base rule fails
+        (5, part(0, 300) + part(0, 8) + ["x"] + part(20, 28) + ["y"] + part(40, 48)),  # 48 of 326 words covered, none long
+        (6, part(0, 3000) + part(0, 101)),  # more than 100 words
+    ]
+    df = spark.createDataFrame([(k, " ".join(w)) for k, w in rows], "doc_id long, text string")
+    found = {r["doc_id"]: (r["base_failed"], r["kept"]) for r in repetition.repetition_rules(df).collect()}
+    assert found == {1: (False, True), 2: (False, True), 3: (False, False), 4: (True, False), 5: (False, False), 6: (False, False)}
+
+
 def brute_spans(text):
     rules = [
         ("assign", re.compile(r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""), lambda m: len(m[2]) >= 12),
