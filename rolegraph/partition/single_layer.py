@@ -61,23 +61,25 @@ def single_layer(instances: DataFrame, weights: dict[str, float] | None = None,
 
 
 def vector_layer(vectors: DataFrame, id_col: str, vector_col: str, threshold: float = 0.3, max_iter: int = 20, seed: int = 42) -> DataFrame:
-    """The same algorithm on one group of dense vectors with cosine edges: id, cluster. For a group that fits one task."""
+    """The same algorithm on one group of dense vectors with cosine edges: id, cluster.
+
+    Edges are made a vertex at a time, so the task holds the vectors and no square matrix.
+    """
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("id")
         x = np.stack(pdf["v"].to_numpy()).astype(float)
         x /= np.maximum(1e-12, np.linalg.norm(x, axis=1, keepdims=True))
-        weight = x @ x.T
-        np.fill_diagonal(weight, 0)
-        weight[weight <= threshold] = 0
         label = np.arange(len(x))
         order = np.random.Generator(np.random.PCG64(seed)).permutation(len(x))
         for _ in range(max_iter):
             before = label.copy()
             for k in order:
-                near = np.flatnonzero(weight[k])
+                weight = x @ x[k]
+                weight[k] = 0
+                near = np.flatnonzero((weight > threshold) & (weight != 0))
                 if len(near):
-                    label[k] = np.bincount(label[near], weight[k][near]).argmax()
+                    label[k] = np.bincount(label[near], weight[near]).argmax()
             if (before == label).all():
                 break
         return pd.DataFrame({"id": pdf["id"].to_numpy(), "cluster": label})

@@ -12,7 +12,7 @@ from rolegraph.evaluate.significance import sign_test
 from rolegraph.graph.collapse import collapse, frame_signatures, gram
 from rolegraph.graph.combine import combine_layers
 from rolegraph.graph.keys import FOUR_CUES, TWO_CUES, syntactic_key
-from rolegraph.graph.layers import multi_layer_edges
+from rolegraph.graph.layers import COLUMN, multi_layer_edges
 from rolegraph.graph.similarity import pair_scores, wide_scores
 from rolegraph.io.sources import load_table
 from rolegraph.operators import relational
@@ -261,7 +261,7 @@ def quality_metric(column: str):
 
 
 def vector_clusters(s, d) -> DataFrame:
-    v = load_table(s, d, "embeddings").where("vec_id < 500")
+    v = load_table(s, d, "embeddings")
     found = vector_layer(v, "vec_id", "embedding", threshold=0.25)
     gold = v.select(F.col("vec_id").alias("id"), F.col("label").cast("string").alias("gold"))
     return evaluate(found.join(gold, "id").select(F.col("id").cast("string").alias("instance_id"), F.lit("all").alias("verb"), F.col("cluster").cast("string").alias("cluster"), "gold"))
@@ -284,6 +284,16 @@ def edges_small(s, d) -> DataFrame:
     return multi_layer_edges(keyed(s, d).where("verb = '0'")).groupBy("layer").agg(F.count("*").alias("n"), F.sum("weight").alias("w"))
 
 
+def edges_all(s, d) -> DataFrame:
+    """The same over all verbs, counted from how many instances share a value, so that no pairs are made."""
+    out = None
+    for layer, value in COLUMN.items():
+        k = keyed(s, d).where(F.col(value).isNotNull()).groupBy("verb", value).agg(F.count("*").alias("k"))
+        one = k.where("k > 1").agg(F.sum(F.expr("k * (k - 1) div 2")).alias("n")).select(F.lit(layer).alias("layer"), "n")
+        out = one if out is None else out.unionByName(one)
+    return out.where("n IS NOT NULL").withColumn("w", F.col("n") * F.when(F.col("layer") == "frame", -1.0).otherwise(1.0))
+
+
 def reduced(name):
     return lambda s, d: name(syntactic_baseline(order_roles(s, d)))
 
@@ -302,6 +312,7 @@ def queries() -> dict:
         "frame_signatures": lambda s, d: frame_signatures(keyed(s, d)).select("verb", F.array_join(F.transform("signature", lambda x: F.concat_ws(":", x["cluster"], x["n"].cast("string"))), ",").alias("signature"), "frames"),
         "gram_lex": lambda s, d: gram(collapse(keyed(s, d)).hist).where("layer = 'lex'").drop("layer"),
         "edges_one_verb": edges_small,
+        "edges_all_verbs": edges_all,
         "decision_list_fixed": decision_list,
         "propagation_edges": edges_query,
         "label_scores_first_sweep": first_sweep,
