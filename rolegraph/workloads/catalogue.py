@@ -394,6 +394,7 @@ def queries() -> dict:
         "conversation_arguments": conversation_roles,
         "language_discovery": language_discovery,
         "vector_single_layer": vector_clusters,
+        "string_normalise_whole": lambda s, d: load_table(s, d, "documents").select("doc_id", F.transform(F.split("text", " "), lambda w: normalise_lemma(w)).alias("lemmas")),
         "string_normalise": lambda s, d: load_table(s, d, "documents").select("doc_id", normalise_lemma(F.substring_index("text", " ", 1)).alias("lemma")),
     }
     for layer, how in (("lex", "avgmax"), ("pos", "avgmax"), ("frame", "avgmax"), ("lex", "cosine"), ("pos", "cosine"), ("lex", "density"), ("lex", "matching")):
