@@ -185,7 +185,7 @@ def sign_tests(s, d) -> DataFrame:
     base = cut(syntactic_baseline(inst))
     out = None
     for m in ("agglomerative", "propagation", "single_layer"):
-        r = sign_test(cut(RoleInducer(m).assign(inst)), base, m=1_000, n_samples=30).select(F.lit(m).alias("method"), "*")
+        r = sign_test(cut(RoleInducer(m).assign(inst)), base).select(F.lit(m).alias("method"), "*")
         out = r if out is None else out.unionByName(r)
     return out
 
