@@ -38,16 +38,21 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 _local: list[str] = []
+_made: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A new folder below spark.checkpoint.dir; only where that is unset, a local one (tests)."""
+    """A new folder below spark.checkpoint.dir. Where that is unset, a local one serves a local master; elsewhere it is an error."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        master = spark.sparkContext.master
+        if master != "local" and not master.startswith("local["):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         if not _local:
             _local.append("file://" + tempfile.mkdtemp(prefix="llm-"))
         base = _local[0]
-    return f"{base.rstrip('/')}/llm-{uuid.uuid4().hex}"
+    _made.append(f"{base.rstrip('/')}/llm-{uuid.uuid4().hex}")
+    return _made[-1]
 
 
 def staged(df: DataFrame, partitions: int | None = None) -> DataFrame:
@@ -58,6 +63,36 @@ def staged(df: DataFrame, partitions: int | None = None) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+class Scratch:
+    """Staged tables made inside a `with` block. keep() stages its argument and removes all others of the block."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.begin = spark, len(_made)
+
+    def __enter__(self) -> Scratch:
+        return self
+
+    def __exit__(self, kind, value, trace) -> None:
+        if kind is not None:
+            release(self.spark, self.begin)
+
+    def keep(self, df: DataFrame) -> DataFrame:
+        out = staged(df)
+        last = _made.pop()
+        release(self.spark, self.begin)
+        _made.append(last)
+        return out
+
+
+def release(spark: SparkSession, begin: int = 0) -> None:
+    """Removes the staged tables of this process, from the begin-th on; DataFrames that still read them become void."""
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    for path in _made[begin:]:
+        at = jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(conf).delete(at, True)
+    del _made[begin:]
+
+
 def text_bytes(text: str | Column = "text") -> Column:
     return F.coalesce(F.octet_length(F.col(text) if isinstance(text, str) else text), F.lit(0)).cast("long")
 

@@ -4,18 +4,17 @@ Instead of L tables with k minhashes each, two small collections of `side` sketc
 are computed, and the table keys are all side x side pairs of one sketch from each: 2 * side * k/2
 minhashes serve side squared tables. Texts with equal shingle sets form one class first, found by a
 128-bit hash of the set, so copies cost one row each however many there are. Keys are formed only from
-sketches that some other class shares. In every bucket the classes meet a representative, at first
-the one whose sketches most classes share (the text that others are copies of); pairs whose minhashes agree often enough are checked on the full sets, and links are joined to
-components. Rounds follow in which only members of different components of a bucket meet. There buckets are
-cut by further sketches, other ones for each draw, and representatives drawn by hash, until a round has nothing new to check or some rounds in a row link nothing.
-The rounds only join most of a group cheaply. What they leave is finished member by member: in every
-bucket that still holds several components, each class outside its largest one meets all others there,
-tile by tile, and every pair that the minhashes do not rule out is checked on the full sets.
+sketches that some other class shares. In every bucket the classes first meet one representative, the
+one whose sketches most classes share (the text that others are copies of); the best of these pairs are
+checked on the full sets, and links are joined to components. That joins most of a group for little
+work and decides nothing: in every bucket that then still holds several components, each class outside
+its largest one meets all others there, tile by tile, and every pair that the minhashes do not rule out
+is checked on the full sets.
 
 Chance to miss: a link of similarity s shares no table with probability 1 - (1 - (1 - s^k')^side)^2,
-k' minhashes a sketch. `side` follows from the threshold, so that this is at most MISS there (8 at 0.85,
-11 at 0.8); the minhash estimate drops one at the threshold with a chance of about 1e-5. Nothing is
-lost to the size of a bucket or to the rounds.
+k' minhashes a sketch. `side` follows from the threshold, so that this is at most MISS there (11 at 0.85,
+14 at 0.8); the minhash estimate drops one at the threshold with a chance of about 1e-5. Nothing is
+lost to the size of a bucket.
 
 Edge cases: null, empty and wordless texts have no shingles and are alone, as is a row without an id;
 one or two words form one shingle; equal rows are copies of each other; a null id loses to any other.
@@ -23,32 +22,24 @@ one or two words form one shingle; equal rows are copies of each other; a null i
 
 from __future__ import annotations
 
-import random
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from rolegraph.llm.common import Texts, load, map_texts, mixed, require_columns, staged
+from rolegraph.llm.common import Scratch, Texts, load, map_texts, mixed, require_columns, staged
 from rolegraph.llm.components import connected_components
 
 
 #: Tables of at most this many rows (pairs, or one row of about 120 bytes a class) are broadcast; larger ones are joined by shuffle.
 BROADCAST_ROWS = 100_000
-#: Draws of a round; the hash of a bucket says which of them it takes part in. After the first round each draw cuts
-#: its buckets by as many further sketches as FINER says, so that in a large bucket the more similar classes meet.
-DRAWS = 32
-FINER = (1, 3, 5, 7)
-#: Draws that a bucket takes part in in one round; each cuts it in another way.
-TRIES = 4
-#: Rounds in a row without a link after which the search ends.
-QUIET_ROUNDS = 2
 #: Largest chance that a pair at the threshold shares no table.
-MISS = 0.001
+MISS = 0.0001
 #: Classes of a tile of the finish: those outside the largest component of a bucket, and those that they meet.
 TILE = (1024, 4096)
+#: Shingles of the same, for buckets of long texts; both bound what a task holds.
+TILE_SHINGLES = (500_000, 2_000_000)
 #: Pairs that the finish looks at in one vector step.
 STEP_PAIRS = 100_000
 
@@ -150,18 +141,22 @@ def near_duplicates(
     side: int | None = None,
     each: int = 3,
     first_partners: int = 6,
-    max_rounds: int = 6,
     seed: int = 99,
 ) -> DataFrame:
     """Per document: doc_id, n_shingles, component_id (least id reachable), kept, and row_key.
 
     Two texts are linked when 100 * |intersection| >= percent * |union| of their shingle sets.
     row_key = xxhash64(id, text) tells rows of one id apart. side: None takes what the threshold needs.
+    first_partners: pairs a class with representatives that are tried before the finish (0: none); the result is the same.
     """
     require_columns(docs, id_col, text_col)
-    side = side or sides(percent, each)
+    with Scratch(docs.sparkSession) as area:
+        return area.keep(_components_of(docs, id_col, text_col, shingle_words, percent, side or sides(percent, each), each, first_partners, seed))
+
+
+def _components_of(docs: DataFrame, id_col: str, text_col: str, width: int, percent: int, side: int, each: int, first_partners: int, seed: int) -> DataFrame:
     key = F.xxhash64(F.col(id_col), F.col(text_col))
-    rows = staged(signatures(docs, id_col, text_col, shingle_words, side, each, seed, [F.col(id_col).alias("doc_id"), key.alias("row_key")]))
+    rows = staged(signatures(docs, id_col, text_col, width, side, each, seed, [F.col(id_col).alias("doc_id"), key.alias("row_key")]))
     rows = rows.withColumn("cls", F.when(F.col("n_shingles") > 0, F.xxhash64("c1", "c2", "n_shingles")))
     classes = staged(
         rows.where("cls IS NOT NULL")
@@ -173,62 +168,17 @@ def near_duplicates(
     active = staged(members.select("cls").distinct())
     n_active = active.count()
     small = lambda df: F.broadcast(df) if n_active <= BROADCAST_ROWS else df  # noqa: E731  tables with a row a class
-    mins = small(staged(classes.join(active, "cls", "left_semi").select("cls", "mins")))
-    sketched = staged(classes.join(active, "cls", "left_semi").select("cls", "sketch"))
-    sets = staged(_sets_of(docs, small(classes.join(active, "cls", "left_semi").select("cls", "row_key")), key, text_col, shingle_words))
-
-    roots = active.select("cls", F.col("cls").alias("root"))
-    linked = checked = None
-    quiet = n_checked = 0
-    draws = random.Random(seed)
-    for turn in range(max_rounds if n_active else 0):
-        labelled = members.join(small(roots), "cls")
-        if turn:
-            finer = small(sketched.select("cls", _finer(draws, 2 * side)))
-            again = F.explode(F.array(*[F.pmod(F.col("bucket") + 11 * j, F.lit(DRAWS)).cast("int") for j in range(TRIES)])).alias("draw")
-            labelled = labelled.join(finer, "cls").select("cls", "n", "root", "weight", "bucket", "finer", again)
-            labelled = labelled.withColumn("bucket", F.xxhash64("bucket", F.get("finer", F.col("draw")))).drop("finer")
-        else:
-            labelled = labelled.withColumn("draw", F.lit(0))
-        luck = F.xxhash64(F.lit(turn), F.col("draw"), F.col("cls"))
-        rank = F.struct((F.lit(0) if turn else -F.col("weight")).cast("long").alias("w"), luck.alias("l"), "cls", "n", "root")
-        chosen = labelled.groupBy("bucket").agg(F.min(rank).alias("r"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket", "r")
-        pairs = (
-            labelled.join(chosen, "bucket")
-            .where(F.col("root") != F.col("r.root"))
-            .where(F.least("n", "r.n") * 100 >= F.greatest("n", "r.n") * percent)
-            .select(F.least("cls", "r.cls").alias("a"), F.greatest("cls", "r.cls").alias("b"))
-            .distinct()
-        )
-        if checked is not None:
-            pairs = pairs.join(F.broadcast(checked) if n_checked <= BROADCAST_ROWS else checked, ["a", "b"], "left_anti")
-        pairs = _estimated(pairs, mins, 2 * side * each, percent / 100)
-        pairs = staged(pairs if turn else _best_partners(pairs, first_partners))
-        n_pairs = pairs.count()
-        n_checked += n_pairs
-        if not n_pairs:
-            break
-        tested = staged(_verified(pairs, n_pairs, sets, percent))
-        checked = tested.select("a", "b") if checked is None else checked.unionByName(tested.select("a", "b"))
-        found = tested.where("linked").select("a", "b")
-        if found.isEmpty():
-            quiet += 1
-            if quiet >= QUIET_ROUNDS:
-                break
-            continue
-        linked, quiet = True, 0
-        roots = _joined(roots, found, small)
-        if not turn:  # buckets of one component have nothing more to link
-            held = members.join(small(roots), "cls")
-            mixed_up = held.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket")
-            members = staged(members.join(mixed_up, "bucket", "left_semi"))
-    if n_active:
-        tiles = staged(_residual(members.join(small(roots), "cls"), small(sketched), mins, side, each, percent))
-        found = staged(_tiles_verified(tiles, sets, percent))
-        if not found.isEmpty():
-            linked, roots = True, _joined(roots, found, small)
     named = classes.select("cls", "least_id")
-    if linked:
+    if n_active:
+        signed = staged(classes.join(small(active), "cls", "left_semi").select("cls", "row_key", "sketch", "mins"))
+        sets = staged(_sets_of(docs, small(signed.select("cls", "row_key")), key, text_col, width))
+        roots = active.select("cls", F.col("cls").alias("root"))
+        if first_partners:
+            pairs = staged(_best_partners(_estimated(_first_pairs(members, percent), small(signed.select("cls", "mins")), 2 * side * each, percent / 100), first_partners))
+            found = staged(_verified(pairs, pairs.count(), sets, percent).where("linked").select("a", "b"))
+            roots = _joined(roots, found, small)
+        tiles = staged(_residual(members.join(small(roots), "cls"), small(signed.select("cls", "sketch", "mins")), side, each, percent))
+        roots = _joined(roots, staged(_tiles_verified(tiles, sets, percent)), small)
         named = staged(named.join(roots, "cls", "left").select("cls", "least_id", F.coalesce("root", "cls").alias("root")))
         least = named.groupBy("root").agg(F.min("least_id").alias("component_id"))
         named = named.join(least, "root").select("cls", "component_id")
@@ -250,6 +200,18 @@ def _buckets(classes: DataFrame, side: int) -> DataFrame:
     return members.join(full, "bucket", "left_semi").select("bucket", "tbl", "cls", "n", "weight")
 
 
+def _first_pairs(members: DataFrame, percent: int) -> DataFrame:
+    """a, b: every class with the representative of each of its buckets, where the sizes allow a link."""
+    rank = F.struct((-F.col("weight")).alias("w"), F.xxhash64("cls").alias("l"), "cls", "n")
+    chosen = members.groupBy("bucket").agg(F.min(rank).alias("r"))
+    return (
+        members.join(chosen, "bucket")
+        .where((F.col("cls") != F.col("r.cls")) & (F.least("n", "r.n") * 100 >= F.greatest("n", "r.n") * percent))
+        .select(F.least("cls", "r.cls").alias("a"), F.greatest("cls", "r.cls").alias("b"))
+        .distinct()
+    )
+
+
 def _joined(roots: DataFrame, found: DataFrame, small) -> DataFrame:
     """Roots after the links `found`. Components so far are single nodes: only links between their roots are joined anew."""
     at = lambda c: small(roots.select(F.col("cls").alias(c), F.col("root").alias(f"r{c}")))
@@ -262,7 +224,7 @@ def _floor(n: int, least: float) -> float:
     return n * (least - 4.3 * (least * (1 - least) / n) ** 0.5)
 
 
-def _residual(held: DataFrame, sketched: DataFrame, mins: DataFrame, side: int, each: int, percent: int) -> DataFrame:
+def _residual(held: DataFrame, signed: DataFrame, side: int, each: int, percent: int) -> DataFrame:
     """Every pair of classes of different components in one bucket that sizes and minhashes do not rule out.
 
     Classes outside the largest component of a bucket (x) meet all others (y). Both are dealt to tiles of
@@ -271,17 +233,17 @@ def _residual(held: DataFrame, sketched: DataFrame, mins: DataFrame, side: int,
     """
     n = 2 * side * each
     floor = _floor(n, percent / 100)
-    parts = held.groupBy("bucket", "root").agg(F.count("*").alias("k"))
-    tops = parts.groupBy("bucket").agg(F.sum("k").alias("g"), F.max(F.struct("k", "root")).alias("m")).where("m.k < g")
-    tops = tops.select("bucket", F.col("m.root").alias("main"), F.ceil((F.col("g") - F.col("m.k")) / TILE[0]).alias("p"), F.ceil(F.col("g") / TILE[1]).alias("q"))
+    parts = held.groupBy("bucket", "root").agg(F.count("*").alias("k"), F.sum("n").alias("v"))
+    tops = parts.groupBy("bucket").agg(F.sum("k").alias("g"), F.sum("v").alias("v"), F.max(F.struct("k", "root", "v")).alias("m")).where("m.k < g")
+    tiles = lambda k, v, side: F.ceil(F.greatest(k / TILE[side], v / TILE_SHINGLES[side]))
+    tops = tops.select("bucket", F.col("m.root").alias("main"), tiles(F.col("g") - F.col("m.k"), F.col("v") - F.col("m.v"), 0).alias("p"), tiles(F.col("g"), F.col("v"), 1).alias("q"))
     rows = held.join(tops, "bucket").withColumn("minor", F.col("root") != F.col("main"))
     spread = lambda c: F.sequence(F.lit(0).cast("long"), F.col(c) - 1)
     mine = lambda c: F.pmod(F.xxhash64("cls", F.lit(7)), F.col(c))
     as_x = F.transform(spread("q"), lambda j: F.struct((mine("p") * F.col("q") + j).alias("tile"), F.lit(True).alias("x")))
     as_y = F.transform(spread("p"), lambda i: F.struct((i * F.col("q") + mine("q")).alias("tile"), F.lit(False).alias("x")))
     dealt = rows.select("bucket", "tbl", "cls", "n", "root", "minor", F.inline(F.when(F.col("minor"), F.concat(as_x, as_y)).otherwise(as_y)))
-    small = sketched.select("cls", F.transform("sketch", lambda v: F.shiftright(v, 32).cast("int")).alias("sketch"))
-    dealt = dealt.join(small.join(mins, "cls"), "cls")
+    dealt = dealt.join(signed.withColumn("sketch", F.transform("sketch", lambda v: F.shiftright(v, 32).cast("int"))), "cls")
     dealt = dealt.repartition("bucket", "tile").sortWithinPartitions("bucket", "tile")
 
     def pairs_of(t: pa.Table) -> pa.RecordBatch:
@@ -398,12 +360,6 @@ def _tiles_verified(tiles: DataFrame, sets: DataFrame, percent: int) -> DataFram
     return rows.mapInArrow(_tile_by_tile(links_of), "a long, b long")
 
 
-def _finer(draws: random.Random, n: int) -> Column:
-    """For each draw a hash of some sketches of a class, drawn anew at each call."""
-    picked = [draws.sample(range(n), FINER[d % len(FINER)]) for d in range(DRAWS)]
-    return F.array(*[F.xxhash64(F.lit(d), *[F.get("sketch", F.lit(p)) for p in at]) for d, at in enumerate(picked)]).alias("finer")
-
-
 def _estimated(pairs: DataFrame, mins: DataFrame, n: int, least: float) -> DataFrame:
     """Pairs with the number of minhashes they agree in, where it does not rule the similarity out."""
     floor = _floor(n, least)
