@@ -6,7 +6,7 @@ trigram vectors, and a language's prototype the bundle of the unit vectors of it
 goes to the prototype with the highest cosine. The bundle is linear, so trigrams are counted first,
 and bound vectors are added once for each distinct trigram of a text.
 
-Edge cases: null texts and texts without a letter are `und` with score 0; a text too short for
+Edge cases: null texts and texts without a letter (`str.isalpha`: emoji are none) are `und` with score 0; a text too short for
 the padded trigram cannot occur, as words are padded by a space on both sides; without a training row all
 texts are `und`; equal rows give equal results; ties go to the language first in code point order.
 """
@@ -19,14 +19,14 @@ from pyspark.sql import functions as F
 
 from rolegraph.llm.common import Texts, load, map_texts, require_columns
 
-#: Letter classes: 0 the gap, 1-26 a-z, then 37 classes that other letters share by code point.
+#: Letter classes: 0 the gap, 1-26 a-z, then 37 classes that other letters share by code point, those above U+FFFF too.
 OTHERS = 37
 CLASSES = 27 + OTHERS
 UNDETERMINED = "und"
 
 
 def letter_classes() -> np.ndarray:
-    """Class of each code point of the basic plane; letters above it fall into the shared classes."""
+    """Class of each code point of the basic plane; 0 for what is no letter."""
     out = np.zeros(0x10000, np.uint8)
     for c in range(0x10000):
         ch = chr(c)
@@ -54,7 +54,10 @@ class Encoder:
         kinds = np.zeros(len(points) + 2, np.int64)
         low = points < 0x10000
         kinds[1:-1][low] = self.classes[points[low]]
-        kinds[1:-1][~low] = 27 + points[~low] % OTHERS
+        if not low.all():
+            high, at = np.unique(points[~low], return_inverse=True)
+            letter = np.array([chr(c).isalpha() for c in high.tolist()])
+            kinds[1:-1][~low] = np.where(letter, 27 + high % OTHERS, 0)[at]
         keep = np.ones(len(kinds), bool)
         keep[1:] = (kinds[1:] > 0) | (kinds[:-1] > 0)  # one gap between words
         kinds = kinds[keep]
