@@ -32,6 +32,7 @@ CRLF = "\r\n"
 OPENING = "\nWARC/1."
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 BROADCAST_ROWS = 50_000  # of about 60 bytes
+SALTS = 16  # parts of the revisits of one payload, where sizes are joined by shuffle
 BASE32_OF_CONV = ("0123456789ABCDEFGHIJKLMNOPQRSTUV", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567")
 
 
@@ -191,27 +192,38 @@ def field(name: str) -> Column:
 
 
 def page_records(records: DataFrame) -> DataFrame:
-    """Per record: page_id, payload_bytes, payload_digest, record_type, refers_to; revisits take theirs from the response they name."""
+    """Per record: page_id, payload_bytes, payload_digest, record_type, refers_to.
+
+    A revisit says its digest; its size is that of the response with the id it refers to and that digest,
+    null if the archives hold none. Only revisits are joined, and only with the responses that some refer to.
+    """
     number = lambda c: F.regexp_extract(c, r"<urn:page:(-?\d+)>", 1).try_cast("long")
     head = F.instr(F.col("block").cast("string"), CRLF + CRLF)  # the HTTP head is ASCII, so characters are bytes
     payload = F.substring(F.col("block"), (head + 4).cast("int"), F.octet_length("block").cast("int"))
-    read = records.select(
-        number(field("WARC-Record-ID")).alias("page_id"),
-        field("WARC-Type").alias("record_type"),
-        number(field("WARC-Refers-To")).alias("refers_to"),
-        F.coalesce("payload_bytes", F.octet_length(payload).cast("long")).alias("own_bytes"),
-        F.coalesce("payload_digest", sha1_base32(payload)).alias("own_digest"),
-    )
-    read = staged(read)
-    responses = read.where("record_type = 'response'").groupBy(F.col("page_id").alias("refers_to")).agg(F.first("own_bytes").alias("r_bytes"), F.first("own_digest").alias("r_digest"))
     revisit = F.col("record_type") == "revisit"
-    return read.join(responses, "refers_to", "left").select(
-        "page_id",
-        F.when(revisit, F.col("r_bytes")).otherwise(F.col("own_bytes")).alias("payload_bytes"),
-        F.when(revisit, F.col("r_digest")).otherwise(F.col("own_digest")).alias("payload_digest"),
-        "record_type",
-        F.when(revisit, F.col("refers_to")).alias("refers_to"),
+    read = staged(
+        records.select("*", field("WARC-Type").alias("record_type")).select(
+            number(field("WARC-Record-ID")).alias("page_id"),
+            "record_type",
+            F.when(revisit, number(field("WARC-Refers-To"))).alias("refers_to"),
+            F.when(revisit, F.lit(None).cast("long")).otherwise(F.coalesce("payload_bytes", F.octet_length(payload).cast("long"))).alias("payload_bytes"),
+            F.when(revisit, F.regexp_replace(field("WARC-Payload-Digest"), "^sha1:", "")).otherwise(F.coalesce("payload_digest", sha1_base32(payload))).alias("payload_digest"),
+        )
     )
+    out = ["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"]
+    revisits = read.where(revisit).drop("payload_bytes")
+    named = revisits.select("refers_to", "payload_digest").distinct()
+    known = read.where(~revisit).select(F.col("page_id").alias("refers_to"), "payload_digest", "payload_bytes").distinct()
+    sizes = staged(named.join(known, ["refers_to", "payload_digest"]))
+    salt = 1
+    if sizes.count() <= BROADCAST_ROWS:
+        sizes = F.broadcast(sizes)
+    else:  # one payload may have most of the revisits
+        salt = SALTS
+        sizes = sizes.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1))))
+    keys = ["refers_to", "payload_digest", *(["salt"] if salt > 1 else [])]
+    revisits = revisits.withColumn("salt", F.pmod(F.hash("page_id"), F.lit(salt)))
+    return read.where(~revisit).select(*out).unionByName(revisits.join(sizes, keys, "left").select(*out))
 
 
 def op9_warc(spark, sf_dir: str) -> DataFrame:
