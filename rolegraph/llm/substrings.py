@@ -1,12 +1,18 @@
 """Substring dedup: every window of `width` words is hashed, and words under repeated windows go.
 
-Documents are dealt into groups of about a megabyte by a hash of their key. A group rolls a
-Rabin-Karp hash over all its windows (64 + 16 bits), keeps one entry for each distinct window and
-sends the entries, packed in arrays, to buckets by hash range; a window seen twice inside the group
-travels as such, so a window that fills a third of the corpus is one entry a group. A bucket sorts
-its entries, marks those met twice, and answers each group with one bit an entry. The group then
-rolls the same hashes again, reads the bits, merges repeated windows into maximal intervals and cuts
-them. Window hashes are thus shuffled once, in 10 bytes, and never joined back row by row.
+Documents are dealt into groups by a hash of their key. A group rolls a Rabin-Karp hash over all its
+windows (64 + 16 bits), keeps one entry for each distinct window and sends the entries, packed in arrays,
+to buckets by hash range; a window seen twice inside the group travels as such, so a window that fills a
+third of the corpus is one entry a group. A bucket sorts its entries, marks those met twice, and answers
+each group with one bit an entry. The group then rolls the same hashes again, reads the bits, merges
+repeated windows into maximal intervals and cuts them. Window hashes are thus shuffled once and never
+joined back row by row.
+
+Every group writes to every bucket, so messages are groups times buckets. Both therefore grow with the
+square root of the input: the text of a group and the entries of a bucket are chosen so that a message
+holds `message_windows` entries on average at any size. Messages are then in proportion to the input (an
+entry is 10 bytes, a message has about 60 besides), and what a task holds grows with the root: a group has
+0.8 MB of text at 0.5 GB, 7 MB at 30 GB and 390 MB at 100 TB.
 
 Edge cases: null is an empty text; texts under `width` words have no window and stay whole; equal
 rows are each other's repeats and both lose their windows; an empty table gives no rows.
@@ -15,13 +21,17 @@ rows are each other's repeats and both lose their windows; an empty table gives
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rolegraph.llm.common import Texts, load, mixed, require_columns, rolling, text_bytes
+from rolegraph.llm.common import Texts, chunks, load, mixed, require_columns, rolling, text_bytes
+
+#: Bytes of text a word, roughly; only the numbers of groups and buckets depend on it.
+WORD_BYTES = 6
 
 
 def window_hashes(texts: Texts, width: int):
@@ -47,26 +57,37 @@ def distinct(long_hash: np.ndarray, check: np.ndarray):
     return a[fresh], b[fresh], counts > 1, entry
 
 
-def _texts(table: pa.Table, name: str) -> Texts:
-    return Texts(pa.concat_arrays([c.cast(pa.large_string()) for c in table.column(name).chunks] or [pa.array([], pa.large_string())]))
+def _parts(table: pa.Table, name: str) -> Iterator[Texts]:
+    """The rows of a table in slices of a few megabytes of text."""
+    for batch in table.select([name]).to_batches():
+        for _, texts in chunks(batch, name):
+            yield texts
+
+
+def _hashes(table: pa.Table, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """The two hashes of every window of a group, in order."""
+    made = [window_hashes(texts, width)[2:] for texts in _parts(table, "text")]
+    return tuple(np.concatenate([m[k] for m in made] or [np.zeros(0, kind)]) for k, kind in enumerate((np.uint64, np.uint16)))
+
 
+def layout(text_bytes_: int, message_windows: int) -> tuple[int, int]:
+    """Numbers of groups and of buckets for an input of so many bytes of text."""
+    group_bytes = max(1, int((message_windows * WORD_BYTES * text_bytes_) ** 0.5))
+    groups = max(1, -(-text_bytes_ // group_bytes))
+    return groups, groups
 
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 35, group_bytes: int = 1 << 20, bucket_words: int = 1 << 18) -> DataFrame:
-    """Per document: doc_id, n_words, n_removed, kept_text and kept_sha256.
 
-    group_bytes: text of a group; bucket_words: entries of a bucket, on average. Both bound the
-    memory of a task, so the numbers of groups and buckets grow with the input.
-    """
+def messages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 35, message_windows: int = 256) -> tuple[DataFrame, DataFrame]:
+    """The rows by group, and what groups send: bucket, grp, and the packed entries."""
     require_columns(docs, id_col, text_col)
     total = docs.agg(F.coalesce(F.sum(text_bytes(text_col)), F.lit(0))).first()[0]
-    groups, buckets = max(1, -(-total // group_bytes)), max(1, -(-total // (6 * bucket_words)))
-    kind = dict(docs.select(F.col(id_col).alias("doc_id")).dtypes)["doc_id"]
+    groups, buckets = layout(total, message_windows)
     rows = docs.select(
         F.pmod(F.xxhash64(id_col, text_col), F.lit(groups)).alias("grp"), F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text")
     )
 
     def send(table: pa.Table) -> pa.Table:
-        long_hash, check, twice, _ = distinct(*window_hashes(_texts(table, "text"), width)[2:])
+        long_hash, check, twice, _ = distinct(*_hashes(table, width))
         grp = table.column("grp")[0].as_py()
         bucket = ((long_hash >> np.uint64(32)) * np.uint64(buckets)) >> np.uint64(32)
         cut = np.searchsorted(bucket, np.arange(buckets + 1, dtype=np.uint64))
@@ -82,6 +103,14 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
             }
         )
 
+    return rows, rows.groupBy("grp").applyInArrow(send, "bucket long, grp long, long binary, check binary, twice binary")
+
+
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 35, message_windows: int = 256) -> DataFrame:
+    """Per document: doc_id, n_words, n_removed, kept_text and kept_sha256."""
+    rows, entries = messages(docs, id_col, text_col, width, message_windows)
+    kind = dict(rows.dtypes)["doc_id"]
+
     def answer(table: pa.Table) -> pa.Table:
         longs = [np.frombuffer(x, np.uint64) for x in table.column("long").to_pylist()]
         checks = [np.frombuffer(x, np.uint16) for x in table.column("check").to_pylist()]
@@ -100,35 +129,41 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         )
 
     def cut_out(table: pa.Table, answers: pa.Table) -> pa.Table:
-        texts = _texts(table, "text")
-        words, begin, long_hash, check = window_hashes(texts, width)
-        _, _, _, entry = distinct(long_hash, check)
+        _, _, _, entry = distinct(*_hashes(table, width))
         said = sorted(zip(*(answers.column(c).to_pylist() for c in ("bucket", "bits", "n")), strict=True))
         bits = [np.unpackbits(np.frombuffer(b, np.uint8), count=n) for _, b, n in said]
-        repeated = np.concatenate(bits).astype(bool)[entry] if len(entry) else np.zeros(0, bool)
-        edge = np.zeros(len(words.start) + width + 1, np.int64)
-        np.add.at(edge, begin[repeated], 1)
-        np.add.at(edge, begin[repeated] + width, -1)
-        gone = np.cumsum(edge)[: len(words.start)] > 0
-        removed = np.bincount(words.doc[gone], minlength=texts.n)
-        kept = []
-        for k in range(texts.n):
-            found = texts.one(k).split()
-            if removed[k]:
-                mask = gone[words.first[k] : words.first[k + 1]]
-                found = [w for w, g in zip(found, mask.tolist(), strict=True) if not g]
-            kept.append(b" ".join(found))
+        told = np.concatenate(bits).astype(bool)[entry] if len(entry) else np.zeros(0, bool)
+        out = {"n_words": [], "n_removed": [], "kept_text": [], "kept_sha256": []}
+        done = 0
+        for texts in _parts(table, "text"):
+            words, begin, _, _ = window_hashes(texts, width)
+            repeated = told[done : done + len(begin)]
+            done += len(begin)
+            edge = np.zeros(len(words.start) + width + 1, np.int64)
+            np.add.at(edge, begin[repeated], 1)
+            np.add.at(edge, begin[repeated] + width, -1)
+            gone = np.cumsum(edge)[: len(words.start)] > 0
+            removed = np.bincount(words.doc[gone], minlength=texts.n)
+            for k in range(texts.n):
+                found = texts.one(k).split()
+                if removed[k]:
+                    mask = gone[words.first[k] : words.first[k + 1]]
+                    found = [w for w, g in zip(found, mask.tolist(), strict=True) if not g]
+                kept = b" ".join(found)
+                out["kept_text"].append(kept)
+                out["kept_sha256"].append(hashlib.sha256(kept).hexdigest())
+            out["n_words"].append(words.count)
+            out["n_removed"].append(removed)
         return pa.table(
             {
                 "doc_id": table.column("doc_id"),
-                "n_words": pa.array(words.count),
-                "n_removed": pa.array(removed),
-                "kept_text": pa.array(kept, pa.binary()).cast(pa.string()),
-                "kept_sha256": pa.array([hashlib.sha256(x).hexdigest() for x in kept]),
+                "n_words": pa.array(np.concatenate(out["n_words"])),
+                "n_removed": pa.array(np.concatenate(out["n_removed"])),
+                "kept_text": pa.array(out["kept_text"], pa.binary()).cast(pa.string()),
+                "kept_sha256": pa.array(out["kept_sha256"]),
             }
         )
 
-    entries = rows.groupBy("grp").applyInArrow(send, "bucket long, grp long, long binary, check binary, twice binary")
     answers = entries.groupBy("bucket").applyInArrow(answer, "grp long, bucket long, bits binary, n long")
     return (
         rows.groupBy("grp")
