@@ -38,6 +38,7 @@ def longest_repeats(words: Words) -> np.ndarray:
     _, word = np.unique(words.hashes(), return_inverse=True)
     _, rank = np.unique(words.doc * np.int64(n + 1) + word, return_inverse=True)
     last = words.first[1:][words.doc]  # end of the document of each word
+    rank = rank.astype(np.int32)  # a level is 4 bytes a word, and there are as many as the longest repeat has bits
     levels, k = [rank], 1
     tied = _tied(rank, np.arange(n))
     while len(tied):
@@ -83,7 +84,7 @@ def longest_repeats(words: Words) -> np.ndarray:
 
 def _first_places(rank: np.ndarray) -> np.ndarray:
     counts = np.bincount(rank)
-    return (np.cumsum(counts) - counts)[rank]
+    return (np.cumsum(counts) - counts).astype(np.int32)[rank]
 
 
 def _tied(rank: np.ndarray, among: np.ndarray) -> np.ndarray:

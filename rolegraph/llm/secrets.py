@@ -1,6 +1,6 @@
 """Secret scan: all rules in one byte pass of a combined minimal automaton.
 
-The pass marks the ends at which some rule accepts. For the first end of a rule at or after the end
+The pass stops at the ends at which some rule accepts. For the first end of a rule after the end
 of its last match, an automaton of the reversed rule finds the leftmost start, and the rule alone,
 anchored there, the longest end. Matches of one rule never overlap; those with too short a value go.
 
@@ -46,33 +46,32 @@ class Scanner:
         start = self.all.rows()[0]
         one, back = [d.rows()[0] for d in self.one], [d.rows()[0] for d in self.back]
         least = [r[3] for r in self.rules]
-        bits = range(len(self.rules))
+        accepted = [tuple(k for k in range(len(self.rules)) if mask >> k & 1) for mask in range(1 << len(self.rules))]
 
         def scan(text: bytes) -> list[tuple[int, int, int]]:
-            ends, state = [], start
+            found, cursor, state = [], [0] * len(one), start
             for at, b in enumerate(text, 1):
                 state = state[b]
-                if state[256]:
-                    ends.append((at, state[256]))
-            found, cursor = [], [0] * len(one)
-            for at, mask in ends:
-                for k in bits:
-                    if mask >> k & 1 and at > cursor[k]:
-                        left, s, i = None, back[k], at
-                        while i > cursor[k] and (s := s[text[i - 1]]) is not None:
-                            i -= 1
-                            if s[256]:
-                                left = i
-                        if left is None:
-                            continue
-                        s, i, value, end = one[k], left, None, left
-                        while i < len(text) and (s := s[text[i]]) is not None:
-                            i += 1
-                            if s[256]:
-                                value, end = value or i, i
-                        cursor[k] = end
-                        if end - value + 1 >= least[k]:
-                            found.append((left, k, end))
+                if not state[256]:
+                    continue
+                for k in accepted[state[256]]:
+                    if at <= cursor[k]:
+                        continue
+                    left, s, i = None, back[k], at
+                    while i > cursor[k] and (s := s[text[i - 1]]) is not None:
+                        i -= 1
+                        if s[256]:
+                            left = i
+                    if left is None:
+                        continue
+                    s, i, value, end = one[k], left, None, left
+                    while i < len(text) and (s := s[text[i]]) is not None:
+                        i += 1
+                        if s[256]:
+                            value, end = value or i, i
+                    cursor[k] = end
+                    if end - value + 1 >= least[k]:
+                        found.append((left, k, end))
             return sorted(found)
 
         return scan
