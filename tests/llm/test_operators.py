@@ -6,9 +6,10 @@ import random
 import re
 
 import duckdb
+import numpy as np
 import pytest
 
-from rolegraph.llm import decontamination, language, mixing, near_duplicates, quality, repetition, secrets, sharding, substrings, warc
+from rolegraph.llm import common, decontamination, language, mixing, near_duplicates, quality, repetition, secrets, sharding, substrings, warc
 from rolegraph.llm.automaton import Dfa
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -187,6 +188,41 @@ def test_near_duplicates(docs):
         assert (r["n_shingles"], r["component_id"]) == (len(sets[r["doc_id"]]), find(r["doc_id"]))
 
 
+def brute_components(rows, width, percent):
+    """Least id reachable over all links, from an exact join of the sets."""
+    sets = [{hash(tuple(w[i : i + width])) for i in range(len(w) - width + 1)} for w in (t.split() for _, t in rows)]
+    place = {x: i for i, x in enumerate(set().union(*sets))}
+    table = np.zeros((len(rows), len(place)), np.float32)
+    for k, x in enumerate(sets):
+        table[k, [place[y] for y in x]] = 1
+    both, size = (table @ table.T).astype(np.int64), np.array([len(x) for x in sets])
+    linked = 100 * both >= percent * (size[:, None] + size[None, :] - both)
+    root = np.arange(len(rows))
+    while True:
+        low = np.array([root[linked[k]].min() for k in range(len(rows))])
+        if (low == root).all():
+            return {rows[k][0]: rows[r][0] for k, r in enumerate(root.tolist())}, int(np.triu(linked, 1).sum()), linked
+        root = low
+
+
+@pytest.mark.parametrize("width, percent", [(3, 85), (5, 80)])
+def test_near_duplicates_lose_no_link(spark, width, percent):
+    """1,500 variants of one text, many pairs just above or below the threshold: recall of links and components."""
+    rng, rows = random.Random(4), []
+    base = [f"b{k}" for k in range(200)]
+    for v in range(1500):
+        own = list(base)
+        for k in rng.sample(range(200), rng.randint(3, 5)):
+            own[k] = f"r{rng.randrange(400)}"
+        rows.append((v, " ".join(own)))
+    want, links, linked = brute_components(rows, width, percent)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(8)
+    found = {r["doc_id"]: r["component_id"] for r in near_duplicates.near_duplicates(df, shingle_words=width, percent=percent).collect()}
+    same = sum(found[a] == found[b] for a, b in np.argwhere(np.triu(linked, 1)).tolist())
+    assert links > 100 and same == links
+    assert found == want
+
+
 def test_near_duplicates_finish(spark):
     """A hub, many variants just below the threshold, and twins of some above it, which the rounds alone do not all find."""
     rng, rows, twins = random.Random(11), [], {}
@@ -205,17 +241,82 @@ def test_near_duplicates_finish(spark):
     true = [(a, b) for a, b in twins.items() if 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])]
     df = spark.createDataFrame(rows, "doc_id long, text string")
     assert len(true) >= 80
-    for rounds in (6, 1, 0):  # the rounds save work and decide nothing
-        found = near_duplicates.near_duplicates(df, shingle_words=3, percent=85, max_rounds=rounds)
+    for partners in (6, 1, 0):  # the first pairs save work and decide nothing
+        found = near_duplicates.near_duplicates(df, shingle_words=3, percent=85, first_partners=partners)
         at = {r["doc_id"]: r["component_id"] for r in found.collect()}
         assert [(a, b) for a, b in true if at[a] != at[b]] == []
 
 
 def test_table_shape_follows_the_threshold():
-    assert (near_duplicates.sides(85, 3), near_duplicates.sides(80, 3)) == (8, 11)
+    assert (near_duplicates.sides(85, 3), near_duplicates.sides(80, 3)) == (11, 14)
     for percent in (60, 70, 80, 85, 90, 100):
         side = near_duplicates.sides(percent, 3)
-        assert 1 - (1 - (1 - (percent / 100) ** 3) ** side) ** 2 <= 0.001
+        assert 1 - (1 - (1 - (percent / 100) ** 3) ** side) ** 2 <= 0.0001
+
+
+def brute_tiles(item, doc, least):
+    """Greedy tiling by looking at all pairs of places: longest first, then the earliest place in the item, then in the document."""
+    gone_i, gone_d = set(), set()
+    while True:
+        best = (0, 0, 0)
+        for p in range(len(item)):
+            for q in range(len(doc)):
+                n = 0
+                while p + n < len(item) and q + n < len(doc) and item[p + n] == doc[q + n] and p + n not in gone_i and q + n not in gone_d:
+                    n += 1
+                best = max(best, (n, -p, -q))
+        n, p, q = best[0], -best[1], -best[2]
+        if n < max(1, least):
+            return len(gone_i)
+        gone_i |= set(range(p, p + n))
+        gone_d |= set(range(q, q + n))
+
+
+def test_tile_equals_brute_force():
+    rng = random.Random(8)
+    for _ in range(1500):
+        letters = rng.choice([1, 2, 3, 6])
+        item, doc = ([rng.randrange(letters) for _ in range(rng.randint(0, n))] for n in (18, 30))
+        if rng.random() < 0.3 and len(item) > 6:  # reordered pieces
+            cut = rng.randint(2, len(item) - 2)
+            doc = doc[:5] + item[cut:] + [99] + item[:cut] + doc[5:]
+        least = rng.randint(1, 5)
+        hashes = lambda x: common.mixed(np.array(x, np.uint64) + np.uint64(7))
+        assert decontamination.tile(hashes(item), hashes(doc), least) == brute_tiles(item, doc, least), (item, doc, least)
+
+
+def test_decontamination_equals_brute_force(spark):
+    """Both ways, with null, repeated and short items, reversed pieces, repeated words, and equal texts."""
+    rng = random.Random(2)
+    long = [f"q{k}" for k in range(40)]
+    pieces = [long[k : k + 4] for k in range(0, 40, 4)]
+    items = [(7, " ".join(long)), (None, "alpha beta gamma delta epsilon zeta"), (7, "one two"), (3, "one two"), (9, None), (9, " "), (4, "w " * 30), (5, "Alpha BETA gamma delta epsilon zeta"), (None, "solo")]
+    texts = [
+        " ".join(long), " ".join(w for p in reversed(pieces) for w in p), " x ".join(" ".join(p) for p in reversed(pieces)), "w " * 5000, "w " * 17, "y one two z", "alpha beta gamma delta", "solo", None, "",
+        "pre alpha beta gamma delta epsilon zeta post", "nothing here",
+    ]
+    texts += [" ".join(rng.choice(long + ["one", "two", "w"]) for _ in range(60)) for _ in range(20)]
+    texts += [" ".join(rng.choice(pieces)[k] for _ in range(9) for k in range(4)) for _ in range(20)]
+    rows = [(k, t, "clash", 0.5) for k, t in enumerate(texts + texts[:4])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, item_id string, coverage double")
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    low = str.maketrans({chr(c): chr(c + 32) for c in range(65, 91)})
+    want = {}
+    for k, t, _, _ in rows:
+        doc, scored = WORD.findall((t or "").translate(low)), []
+        for i, x in items:
+            item = WORD.findall((x or "").translate(low))
+            n = len(doc) if k in (3, len(texts) + 3) else 0  # 5,000 equal words: as many as the item suffice
+            if item and (share := brute_tiles(item, doc[: 2 * len(item)] if n else doc, min(4, len(item))) / len(item)):
+                scored.append((-share, i is None, i or 0))
+        top = min(scored, default=(0, True, 0))
+        want[k] = (None if top[1] else top[2], -top[0], sum(-s >= 0.6 for s, *_ in scored))
+    for limit in (1 << 24, 0):
+        found = {r["doc_id"]: (r["item_id"], r["coverage"], r["n_items"]) for r in decontamination.decontaminate(docs, bench, broadcast_bytes=limit).collect()}
+        assert found == want
+    assert want[1][2] == 1 and want[2][2] == 1
+    for limit in (1 << 24, -1):
+        assert {(r["item_id"], r["coverage"], r["kept"]) for r in decontamination.decontaminate(docs, bench.limit(0), broadcast_bytes=limit).collect()} == {(None, 0.0, True)}
 
 
 def test_tiling(spark, docs, sf):
@@ -229,7 +330,7 @@ def test_tiling(spark, docs, sf):
     assert small == {1: (False, 1.0), 2: (False, 1.0), 3: (True, 0.3), 4: (True, 0.0), 5: (True, 0.0)}
     real = spark.read.parquet(f"{sf}/benchmark.parquet")
     for d, b in ((df, bench), (docs, real)):
-        key = lambda x: sorted((r["doc_id"], r["item_id"], r["coverage"], r["kept"]) for r in x.collect())
+        key = lambda x: sorted((r["doc_id"], r["item_id"], r["coverage"], r["n_items"], r["kept"]) for r in x.collect())
         assert key(decontamination.decontaminate(d, b, broadcast_bytes=0)) == key(decontamination.decontaminate(d, b))
     flagged = {r["doc_id"] for r in decontamination.decontaminate(docs, real).where("NOT kept").collect()}
     texts, items = docs.collect(), [r["text"] for r in real.collect()]
@@ -240,19 +341,36 @@ def test_substrings(docs, hard):
     for df in (docs, hard.where("doc_id IS NOT NULL AND doc_id <> 12")):
         words = {r["doc_id"]: WORD.findall(r["text"] or "") for r in df.collect()}
         count = collections.Counter(tuple(w[i : i + 35]) for w in words.values() for i in range(len(w) - 34))
-        for r in substrings.remove_repeats(df, group_bytes=50_000, bucket_words=5_000).collect():
+        for r in substrings.remove_repeats(df, message_windows=40).collect():
             w = words[r["doc_id"]]
             gone = {j for i in range(len(w) - 34) if count[tuple(w[i : i + 35])] > 1 for j in range(i, i + 35)}
             kept = " ".join(x for i, x in enumerate(w) if i not in gone)
             assert (r["n_words"], r["n_removed"], r["kept_sha256"]) == (len(w), len(gone), hashlib.sha256(kept.encode()).hexdigest())
 
 
+def test_messages_grow_with_the_input(spark):
+    """Rows that groups send, at 1, 2 and 4 times the input, and what they hold."""
+    counts = []
+    for n in (400, 800, 1600):
+        rng = random.Random(n)
+        df = spark.createDataFrame([(k, " ".join(str(rng.randrange(10**6)) for _ in range(200))) for k in range(n)], "doc_id long, text string")
+        sent = substrings.messages(df, message_windows=64)[1].selectExpr("count(*) AS n", "sum(length(long)) / 8 AS windows").first()
+        assert sent["windows"] == n * 166
+        counts.append(sent["n"])
+    assert all(1.7 <= b / a <= 2.3 for a, b in zip(counts, counts[1:], strict=False)), counts
+
+
 def test_language_and_quality_on_held_out_rows(spark, docs, sf):
     truth = {r["doc_id"]: r["lang"] for r in docs.collect()}
     rows = [r for r in language.identify_language(docs).collect() if r["held_out"]]
     assert sum(truth[r["doc_id"]] == r["lang_pred"] for r in rows) >= 0.95 * len(rows)
-    letters = spark.createDataFrame([(1, "123 !"), (2, None)], "doc_id long, text string").selectExpr("*", "CAST(NULL AS STRING) AS lang")
-    assert {(r["lang_pred"], r["score"]) for r in language.identify_language(letters).collect()} == {("und", 0.0)}
+    bare = [(10**6 + k, t) for k, t in enumerate(["123 !", None, "", "\U0001F600\U0001F680", "\u0301 \u20ac", "\U0001F600 1"])]
+    letters = docs.select("doc_id", "text", "lang").unionByName(spark.createDataFrame(bare, "doc_id long, text string").selectExpr("*", "CAST(NULL AS STRING) AS lang"))
+    found = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in language.identify_language(letters).collect()}
+    assert {found[k] for k, _ in bare} == {("und", 0.0)}
+    lone = spark.createDataFrame([(1, "\U00010400\U00010428"), (2, "\U0001F600")], "doc_id long, text string")  # a letter above U+FFFF, and none
+    told = {r["doc_id"]: r["lang_pred"] for r in language.identify_language(letters.unionByName(lone.selectExpr("doc_id + 2000000 AS doc_id", "text", "CAST(NULL AS STRING) AS lang"))).collect()}
+    assert told[2000001] != "und" and told[2000002] == "und"
     big = sf.replace("0.001", "0.01")
     labels = spark.read.parquet(f"{big}/labels.parquet")
     known = {r["doc_id"]: r["quality"] for r in labels.collect()}

@@ -1,6 +1,7 @@
 import collections
 
 import corpus_pipeline
+from rolegraph.llm import common
 
 
 def test_pipeline_stages(spark, sf):
@@ -9,7 +10,7 @@ def test_pipeline_stages(spark, sf):
     assert len(names) == 5
     columns, seen = docs.columns, [docs.count()]
     for n, (_, stage) in enumerate(corpus_pipeline.STAGES):
-        docs = corpus_pipeline.staged(stage(spark, docs, sf))
+        docs = common.staged(stage(spark, docs, sf))
         seen.append(docs.count())
         if n < 4:
             assert docs.columns == columns
