@@ -14,4 +14,9 @@ QUERIES = {
     "op9_warc": warc.op9_warc,
     "op10_substring_dedup": substrings.op10_substring_dedup,
 }
-ORACLES = {"op5_mixing": mixing.ORACLE, "op9_warc": warc.ORACLE}
+ORACLES = {
+    "op2_near_duplicates": near_duplicates.ORACLE,
+    "op5_mixing": mixing.ORACLE,
+    "op9_warc": warc.ORACLE,
+    "op10_substring_dedup": substrings.ORACLE,
+}

@@ -174,3 +174,17 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
 def op10_substring_dedup(spark, sf_dir: str) -> DataFrame:
     return remove_repeats(load(spark, sf_dir, "documents")).drop("kept_text")
+
+
+ORACLE = r"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(COALESCE(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+win AS (SELECT r, i, array_to_string(w[i:i + 34], ' ') AS g FROM (SELECT r, w, unnest(range(1, len(w) - 33)) AS i FROM d WHERE len(w) >= 35)),
+rep AS (SELECT r, i FROM (SELECT r, i, count(*) OVER (PARTITION BY g) AS k FROM win) WHERE k > 1),
+gone AS (SELECT DISTINCT r, unnest(range(i, i + 35)) AS j FROM rep),
+kept AS (
+  SELECT x.r, string_agg(x.word, ' ' ORDER BY x.j) AS t FROM (SELECT r, unnest(w) AS word, unnest(range(1, len(w) + 1)) AS j FROM d) x
+  LEFT JOIN gone ON gone.r = x.r AND gone.j = x.j WHERE gone.j IS NULL GROUP BY x.r),
+c AS (SELECT r, count(*) AS n FROM gone GROUP BY r)
+SELECT d.doc_id, CAST(len(d.w) AS BIGINT) AS n_words, CAST(COALESCE(c.n, 0) AS BIGINT) AS n_removed, sha256(COALESCE(kept.t, '')) AS kept_sha256
+FROM d LEFT JOIN c ON c.r = d.r LEFT JOIN kept ON kept.r = d.r
+"""
