@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
-from rolegraph.schema import CONSTITUENTS, SENTENCES, TABLES
+from rolegraph.schema import SENTENCES, TABLES
 
 
 def load_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -71,5 +71,3 @@ class _DependencyReader(DataSourceReader):
             rows = [x.split("\t") for x in block.splitlines() if x.strip()]
             yield n, None, [(int(c[0]), c[1], c[2], c[3], int(c[4]), c[5]) for c in rows]
 
-
-SCHEMAS = {"sentences": SENTENCES, "constituents": CONSTITUENTS}

@@ -23,13 +23,34 @@ def map_heads(instances: DataFrame, head_map: DataFrame) -> DataFrame:
 
 
 def word_classes(pairs: DataFrame, k: int = 20, window: int = 120) -> DataFrame:
-    """Word classes by bottom-up merging with least loss of adjacent mutual information.
+    """Word classes (word, class_id) by bottom-up merging with least loss of adjacent mutual information.
 
-    pairs: (a, b, n) counts of adjacent words. The `window` most frequent words are merged to k classes; the
-    counting is distributed, and the class table is window squared, whatever the corpus.
+    pairs: (a, b, n) counts of adjacent words. The `window` most frequent words are merged to k classes; that
+    table is window squared, whatever the corpus. Every other word then joins the class whose neighbours
+    are most like its own: the one with the highest sum, over its neighbours' classes, of counts times log
+    odds against the two classes meeting by chance. A word that never stands beside a classed one joins class 0.
     """
-    top = pairs.groupBy("a").agg(F.sum("n").alias("n")).orderBy(F.col("n").desc(), "a").limit(window).withColumnRenamed("a", "word")
+    words = pairs.select(F.col("a").alias("word"), "n").unionByName(pairs.select(F.col("b").alias("word"), "n")).groupBy("word").agg(F.sum("n").alias("n"))
+    top = words.orderBy(F.col("n").desc(), "word").limit(window)
     small = pairs.join(F.broadcast(top.select(F.col("word").alias("a"))), "a").join(F.broadcast(top.select(F.col("word").alias("b"))), "b").groupBy("a", "b").agg(F.sum("n").alias("n"))
+    first = F.broadcast(merged_classes(small, k))
+    named = lambda c: first.select(F.col("word").alias(c), F.col("class_id").alias(f"c{c}"))
+    table = small.join(named("a"), "a").join(named("b"), "b").groupBy("ca", "cb").agg(F.sum("n").alias("n"))  # k squared rows at most
+    share = lambda c: F.sum("n").over(W.partitionBy(c))
+    total = F.sum("n").over(W.partitionBy())
+    odds = table.withColumn("w", F.log((F.col("n") + 0.5) * total / (share("ca") * share("cb"))))
+    after = pairs.join(named("b"), "b").groupBy(F.col("a").alias("word"), F.lit(True).alias("left"), F.col("cb").alias("near")).agg(F.sum("n").alias("n"))
+    before = pairs.join(named("a"), "a").groupBy(F.col("b").alias("word"), F.lit(False).alias("left"), F.col("ca").alias("near")).agg(F.sum("n").alias("n"))
+    rules = odds.select(F.lit(True).alias("left"), F.col("cb").alias("near"), F.col("ca").alias("class_id"), "w").unionByName(odds.select(F.lit(False).alias("left"), F.col("ca").alias("near"), F.col("cb").alias("class_id"), "w"))
+    rest = after.unionByName(before).join(F.broadcast(top.select("word")), "word", "left_anti")
+    scored = rest.join(F.broadcast(rules), ["left", "near"]).groupBy("word", "class_id").agg(F.round(F.sum(F.col("n") * F.col("w")), 6).alias("s"))
+    best = scored.groupBy("word").agg(F.max(F.struct("s", (-F.col("class_id")).alias("c"))).alias("m")).select("word", (-F.col("m.c")).alias("class_id"))
+    others = words.select("word").join(F.broadcast(first.select("word")), "word", "left_anti").join(best, "word", "left")
+    return first.unionByName(others.select("word", F.coalesce("class_id", F.lit(0).cast("long")).alias("class_id")))
+
+
+def merged_classes(small: DataFrame, k: int) -> DataFrame:
+    """The window's words and their classes; small: (a, b, n) among them."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         words = sorted(set(pdf["a"]) | set(pdf["b"]))

@@ -7,10 +7,10 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rolegraph.graph.collapse import Collapsed, collapse
+from rolegraph.graph.collapse import Collapsed
 
 LAYERS = ("lex", "pos", "frame")
-#: Memory of one verb's state above which the kernels give way to the DataFrame route.
+#: Memory of one verb's state above which propagation gives way to the DataFrame route.
 KERNEL_MAX_BYTES = 1 << 30
 
 
@@ -51,9 +51,13 @@ class State:
         self.sizes = size["n"].to_numpy(float)
         self.similarity, self.layers = similarity, layers
         index = {c: i for i, c in enumerate(self.names)}
-        self.counts, self.weight = {}, {}
+        self.counts, self.weight, self.rest = {}, {}, {}
         for layer in LAYERS:
             part = pdf[pdf["kind"] == layer].sort_values(["value", "cluster"])
+            # A value of one cluster meets no other, now or after merges: it only counts in the norm.
+            alone = ~part["value"].duplicated(keep=False)
+            self.rest[layer] = np.bincount(part.loc[alone, "cluster"].map(index).to_numpy(int), part.loc[alone, "n"].to_numpy(float) ** 2, len(self.names))
+            part = part[~alone]
             values = {v: i for i, v in enumerate(part["value"].drop_duplicates())}
             table, weight = np.zeros((len(self.names), len(values))), np.ones(len(values))
             if len(part):
@@ -76,7 +80,7 @@ class State:
         total = self.sizes[rows][:, None] + self.sizes[None, :]
         how = "avgmax" if layer == "frame" and self.similarity == "cosine" else self.similarity
         if how == "cosine":
-            norms = np.sqrt((c**2).sum(1))
+            norms = np.sqrt((c**2).sum(1) + self.rest[layer])
             out = (a @ c.T) / np.maximum(1e-300, norms[rows][:, None] * norms[None, :])
             return np.minimum(out, 1.0)
         if how == "avgmax":
@@ -90,10 +94,7 @@ class State:
     def merge(self, keep: int, gone: int) -> None:
         self.sizes[keep] += self.sizes[gone]
         self.sizes[gone] = 0
-        for c in self.counts.values():
+        for c in (*self.counts.values(), *self.rest.values()):
             c[keep] += c[gone]
             c[gone] = 0
 
-
-def collapsed_of(instances: DataFrame) -> Collapsed:
-    return collapse(instances)

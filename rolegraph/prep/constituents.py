@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -44,21 +44,44 @@ def arguments_of(nodes: list[tuple]) -> Iterator[tuple]:
             yield clause[0], n[0], verb, word, tag, "left" if place < at else "right", n[3], leaf(case)[0] if case else ""
 
 
+def clause_trees(instances: DataFrame) -> DataFrame:
+    """Constituent trees of clauses in the canonical schema: a clause node 0, its verb, and a phrase for each argument.
+
+    A phrase is labelled with the relation and holds its function word (AC), if any, and its head (NK); the
+    verb stands between the arguments of its left and of its right.
+    """
+    nth = F.substring_index("instance_id", "-", -1).cast("int")
+    side = F.when(F.col("side") == "left", 0).otherwise(10_000)
+    node = lambda number, parent, cat, fn, token: F.struct(
+        number.cast("int").alias("node"), parent.cast("int").alias("parent"), cat.alias("cat"), fn.alias("fn"), token.cast("int").alias("token")
+    )
+    none, word = F.lit(None), F.col("prep") != ""
+    phrase = F.array(
+        node(nth, F.lit(0), F.when(word, "PP").otherwise("NP"), F.col("rel"), none),
+        node(nth + 2_000, nth, F.concat("head", F.lit("/"), "pos"), F.lit("NK"), side + 2 * nth + 1),
+        node(nth + 4_000, nth, F.concat("prep", F.lit("/APPR")), F.lit("AC"), F.when(word, side + 2 * nth)),
+    )
+    verb = F.array(node(F.lit(0), F.lit(-1), F.lit("S"), F.lit("--"), none), node(F.lit(9_000), F.lit(0), F.concat("verb", F.lit("/VVFIN")), F.lit("HD"), F.lit(5_000)))
+    parts = instances.select(F.col("frame_id").alias("sent_id"), "verb", F.filter(phrase, lambda x: (x["fn"] != "AC") | x["token"].isNotNull()).alias("phrase"))
+    return parts.groupBy("sent_id", "verb").agg(F.flatten(F.collect_list("phrase")).alias("phrases")).select("sent_id", F.concat(verb, "phrases").alias("nodes"))  # a clause has few arguments
+
+
 def constituent_arguments(sentences: DataFrame) -> DataFrame:
     """Instances in the canonical schema, voice left active."""
-    flat = sentences.select("sent_id", F.to_json("nodes").alias("nodes"))
     out = "instance_id string, verb string, frame_id long, head string, pos string, voice string, side string, rel string, prep string, gold string"
     names = [c.split()[0] for c in out.split(", ")]
 
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        import json
-
-        for frame in frames:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            trees = batch.column(1)
+            at, flat = trees.offsets.to_pylist(), trees.values
+            cells = list(zip(*(flat.field(c).to_pylist() for c in ("node", "parent", "cat", "fn", "token")), strict=True))
             rows = []
-            for sent, text in zip(frame["sent_id"], frame["nodes"], strict=True):
-                nodes = [(n["node"], n.get("parent"), n.get("cat") or "", n.get("fn") or "", n.get("token")) for n in json.loads(text or "[]")]
+            for k, sent in enumerate(batch.column(0).to_pylist()):
+                nodes = [(n, p, cat or "", fn or "", t) for n, p, cat, fn, t in cells[at[k] : at[k + 1]]]
                 for clause, arg, verb, head, tag, side, fn, word in arguments_of(nodes):
                     rows.append((f"{sent}-{clause}-{arg}", verb, (sent * 1_000_003 + clause) % (1 << 62), head, tag, "active", side, fn, word, None))
-            yield pd.DataFrame(rows, columns=names)
+            kinds = [pa.string(), pa.string(), pa.int64(), *[pa.string()] * 7]
+            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], kind) for j, kind in enumerate(kinds)], names=names)
 
-    return flat.mapInPandas(run, out)
+    return sentences.select("sent_id", "nodes").where("nodes IS NOT NULL").mapInArrow(run, out)

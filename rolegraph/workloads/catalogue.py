@@ -20,10 +20,11 @@ from rolegraph.partition.agglomerate import agglomerate, agglomerate_raw, assign
 from rolegraph.partition.baseline import single_cluster_assignment, singleton_assignment, syntactic_baseline
 from rolegraph.partition.bayes import bayes_cluster
 from rolegraph.partition.labels import label_instances, map_heads, word_classes
-from rolegraph.partition.propagate import combined_label_scores, cut, label_scores, propagate, propagate_raw, propagation_graph
+from rolegraph.partition.propagate import combined_label_scores, cut, label_scores, propagate, propagate_raw, propagation_graph, start_labels, synchronous_sweeps
 from rolegraph.partition.single_layer import single_layer, vector_layer
 from rolegraph.partition.state import estimated_bytes
 from rolegraph.partition.thresholds import ThresholdSchedule, schedule_df
+from rolegraph.prep.constituents import clause_trees, constituent_arguments
 from rolegraph.prep.arguments import find_predicates, identify_arguments
 from rolegraph.prep.normalise import normalise_lemma, normalise_tokens, proper_noun_heads
 from rolegraph.prep.planted import order_roles, verb_lexicon
@@ -71,6 +72,56 @@ def first_decision(s, d) -> DataFrame:
     return rounded(combined_label_scores(label_scores(vertices, edges, labels), -0.05, 0.5, 0.3).select("verb", "a", "label", "combined"), "combined")
 
 
+#: (beta, gamma) of a few synchronous sweeps, few enough to be written out in SQL.
+SWEEPS = ((0.9, 0.6), (0.5, 0.3), (0.25, 0.1))
+
+
+def swept(s, d, seeds: DataFrame | None = None) -> DataFrame:
+    """Instances with the labels after SWEEPS as clusters."""
+    k = keyed(s, d)
+    vertices, edges = (cut(x) for x in propagation_graph(collapse(k)))
+    labels = synchronous_sweeps(vertices, edges, SWEEPS, labels=None if seeds is None else cut(start_labels(vertices, seeds)), each=1)
+    return k.join(labels.withColumnRenamed("atom", "cluster"), ["verb", "cluster"]).drop("cluster").withColumnRenamed("label", "cluster")
+
+
+def main_keys(s, d) -> DataFrame:
+    """Seeds: the most frequent key of each verb's A0 and A1."""
+    best = contingency(keyed(s, d)).where("gold IN ('A0', 'A1')").groupBy("verb", "gold").agg(F.max(F.struct("n", "cluster")).alias("m"))
+    return best.groupBy("verb", F.col("m.cluster").alias("cluster")).agg(F.min("gold").alias("label"))
+
+
+def first_partners(s, d) -> DataFrame:
+    """For each cluster the larger one it would merge with under one pair of thresholds: the step that agglomeration repeats."""
+    c = collapse(keyed(s, d))
+    w = combine_layers(wide_scores(c, "cosine"), -0.05, 0.5, 0.3).where("combined > 0")
+    both = w.select("verb", "k", "l", "combined").unionByName(w.select("verb", F.col("l").alias("k"), F.col("k").alias("l"), "combined"))
+    size = lambda x: c.sizes.select("verb", F.col("cluster").alias(x), F.col("size").alias(f"z{x}"))
+    larger = both.join(size("k"), ["verb", "k"]).join(size("l"), ["verb", "l"]).where((F.col("zl") > F.col("zk")) | ((F.col("zl") == F.col("zk")) & (F.col("l") < F.col("k"))))
+    top = Window.partitionBy("verb", "k").orderBy(F.round("combined", 9).desc(), F.col("zl").desc(), "l")
+    return rounded(larger.withColumn("r", F.row_number().over(top)).where("r = 1").select("verb", F.col("k").alias("cluster"), F.col("l").alias("partner"), F.col("combined").alias("score")), "score")
+
+
+def naive_cost(s, d) -> DataFrame:
+    """Pairs of instances in different initial clusters of a verb: what scoring instance by instance would cost."""
+    z = collapse(keyed(s, d)).sizes.groupBy("verb").agg(F.sum("size").alias("n"), F.sum(F.col("size") * F.col("size")).alias("q"), F.count("*").alias("clusters"))
+    return z.select("verb", ((F.col("n") * F.col("n") - F.col("q")) / 2).cast("long").alias("instance_pairs"), F.expr("clusters * (clusters - 1) div 2").alias("cluster_pairs"))
+
+
+def tree_arguments(s, d) -> DataFrame:
+    """Planted clauses as constituent trees, and the arguments that the constituent rules find in them, with their roles."""
+    inst = order_roles(s, d)
+    found = constituent_arguments(clause_trees(inst))
+    gold = inst.select(F.concat_ws("-", F.col("frame_id").cast("string"), F.lit("0"), F.substring_index("instance_id", "-", -1)).alias("instance_id"), "gold")
+    return found.drop("gold").join(gold, "instance_id")
+
+
+def german_comparison(s, d) -> DataFrame:
+    """Constituent trees, two cues: the baseline and both methods."""
+    inst = cut(tree_arguments(s, d))
+    rows = {"baseline": syntactic_baseline(inst)}
+    return compare(rows | {f"{m}_{how}": RoleInducer(m, how, TWO_CUES).assign(inst) for m in ("agglomerative", "propagation") for how in ("avgmax", "cosine")})
+
+
 def method(name: str, similarity: str = "cosine", cues=FOUR_CUES, settings: dict | None = None, **options):
     def run(s, d) -> DataFrame:
         inducer = RoleInducer(name, similarity, cues, ThresholdSchedule(), options)
@@ -152,8 +203,8 @@ def head_classes(inst: DataFrame) -> DataFrame:
 
 
 def document_classes(s, d) -> DataFrame:
-    words = F.expr(r"regexp_extract_all(lower(text), '[a-z]+', 0)")
-    docs = load_table(s, d, "documents").where("lang = 'en'").select(words.alias("w"))
+    words = F.expr(r"regexp_extract_all(lower(text), '[\\p{L}]+', 0)")
+    docs = load_table(s, d, "documents").select(words.alias("w"))
     pairs = docs.select(F.explode(F.arrays_zip(F.slice("w", 1, F.greatest(F.size("w") - 1, F.lit(0))).alias("a"), F.slice("w", 2, F.greatest(F.size("w"), F.lit(1))).alias("b"))).alias("p")).select("p.*")
     return word_classes(pairs.where("b IS NOT NULL").groupBy("a", "b").agg(F.count("*").alias("n")), k=12, window=60)
 
@@ -197,10 +248,7 @@ def costs(s, d) -> DataFrame:
 
 def seeded(s, d) -> DataFrame:
     """Propagation with the most frequent key of each verb's A0 and A1 labelled beforehand."""
-    k = keyed(s, d)
-    best = contingency(k).where("gold IN ('A0', 'A1')").groupBy("verb", "gold").agg(F.max(F.struct("n", "cluster")).alias("m"))
-    seeds = best.groupBy("verb", F.col("m.cluster").alias("cluster")).agg(F.min("gold").alias("label"))
-    return evaluate(propagate(k, seeds=seeds))
+    return evaluate(propagate(keyed(s, d), seeds=main_keys(s, d)))
 
 
 def parsed(s, d, lang: str = "en") -> DataFrame:
@@ -247,9 +295,8 @@ def language_metric(s, d) -> DataFrame:
 
 
 def language_discovery(s, d) -> DataFrame:
-    """Propagation finds languages as roles; a few schedule steps serve, as there are no frames."""
-    schedule = ThresholdSchedule(beta_step=0.25, gamma_decay=0.8, epsilon=0.05)
-    return evaluate(agglomerate(language_instances(s, d), layers=("lex", "pos"), schedule=schedule))
+    """Agglomeration under the full schedule finds languages as roles; there are no frames."""
+    return evaluate(agglomerate(language_instances(s, d), layers=("lex", "pos")))
 
 
 def quality_metric(column: str):
@@ -322,6 +369,19 @@ def queries() -> dict:
         "kernel_bytes": lambda s, d: estimated_bytes(collapse(keyed(s, d))),
         "baseline_verb": lambda s, d: base(s, d).groupBy("verb", "cluster").agg(F.count("*").alias("n")),
         "baseline_corpus": lambda s, d: syntactic_baseline(order_roles(s, d), 4, "corpus").groupBy("cluster").agg(F.count("*").alias("n")),
+        "sweeps_labels": lambda s, d: swept(s, d).groupBy("verb", "cluster").agg(F.count("*").alias("n")),
+        "sweeps_metric": lambda s, d: evaluate(swept(s, d)),
+        "sweeps_per_verb": lambda s, d: reports.per_verb(swept(s, d)),
+        "sweeps_per_role": lambda s, d: reports.per_role(swept(s, d)),
+        "sweeps_consistency": lambda s, d: reports.consistency(swept(s, d)),
+        "sweeps_overlap": lambda s, d: reports.assignment_overlap(base(s, d), swept(s, d), "largest"),
+        "sweeps_seeded": lambda s, d: evaluate(swept(s, d, main_keys(s, d))),
+        "sweeps_verdict": lambda s, d: verdict(compare({"sweeps": swept(s, d), "initial": keyed(s, d), "one_cluster": single_cluster_assignment(order_roles(s, d))}), evaluate(base(s, d))),
+        "first_partners": first_partners,
+        "naive_cost": naive_cost,
+        "german_arguments": tree_arguments,
+        "german_metric": lambda s, d: evaluate(syntactic_key(tree_arguments(s, d), TWO_CUES)),
+        "german_comparison": german_comparison,
         "eval_baseline": lambda s, d: evaluate(base(s, d)),
         "eval_baseline_macro": lambda s, d: evaluate(base(s, d), "macro"),
         "eval_initial": lambda s, d: evaluate(keyed(s, d)),

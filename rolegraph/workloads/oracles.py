@@ -106,15 +106,44 @@ ls AS (SELECT e.verb, e.a, e.b AS label, e.layer, e.w AS score FROM edges e JOIN
 )
 
 
+def sweeps(seeded: bool = False) -> str:
+    """Chain of expressions up to `swept`, the instances with the labels after the fixed sweeps as clusters."""
+    from rolegraph.workloads.catalogue import SWEEPS
+
+    out = EDGES + """,
+up AS (SELECT e.verb, e.layer, e.a, e.b, e.w FROM edges e JOIN sizes sa ON sa.verb = e.verb AND sa.cluster = e.a JOIN sizes sb ON sb.verb = e.verb AND sb.cluster = e.b WHERE sb.size > sa.size)"""
+    if seeded:
+        out += """,
+gc AS (SELECT verb, cluster, gold, count(*) AS n FROM keyed WHERE gold IN ('A0', 'A1') GROUP BY ALL),
+gr AS (SELECT *, row_number() OVER (PARTITION BY verb, gold ORDER BY n DESC, cluster DESC) AS r FROM gc),
+sd AS (SELECT verb, cluster AS atom, min(gold) AS said FROM gr WHERE r = 1 GROUP BY ALL),
+sf AS (SELECT verb, atom, min(atom) OVER (PARTITION BY verb, said) AS first FROM sd),
+lab0 AS (SELECT z.verb, z.cluster AS atom, COALESCE(sf.first, z.cluster) AS label, sf.first IS NOT NULL AS fixed FROM sizes z LEFT JOIN sf ON sf.verb = z.verb AND sf.atom = z.cluster)"""
+    else:
+        out += ", lab0 AS (SELECT verb, cluster AS atom, cluster AS label, FALSE AS fixed FROM sizes)"
+    for k, (beta, gamma) in enumerate(SWEEPS, 1):
+        part = lambda x: f"COALESCE(sum(CASE WHEN layer = '{x}' THEN w END), 0)"
+        out += f""",
+sc{k} AS (SELECT up.verb, up.a, l.label, {part('lex')} AS lex, {part('pos')} AS ps, {part('frame')} AS fr FROM up JOIN lab{k - 1} l ON l.verb = up.verb AND l.atom = up.b GROUP BY ALL),
+bs{k} AS (SELECT *, row_number() OVER (PARTITION BY verb, a ORDER BY round(lex, 9) DESC, label) AS r FROM sc{k} WHERE fr >= -0.05 - 1e-12 AND ps >= {beta} - 1e-12 AND lex > {gamma} + 1e-12),
+lab{k} AS (SELECT l.verb, l.atom, CASE WHEN l.fixed THEN l.label ELSE COALESCE(b.label, l.label) END AS label, l.fixed FROM lab{k - 1} l LEFT JOIN bs{k} b ON b.verb = l.verb AND b.a = l.atom AND b.r = 1)"""
+    return out + f""",
+swept AS (SELECT k.* EXCLUDE (cluster), l.label AS cluster FROM keyed k JOIN lab{len(SWEEPS)} l ON l.verb = k.verb AND l.atom = k.cluster)"""
+
+
+TREES = W1 + """, trees AS (
+  SELECT frame_id || '-0-' || string_split(instance_id, '-')[2] AS instance_id, verb, (frame_id * 1000003) % 4611686018427387904 AS frame_id, head, pos, 'active' AS voice, side, rel, prep, gold FROM w1)"""
+
+
 def steps(low: int) -> str:
     return f"""WITH g AS (SELECT i AS gamma_level, pow(0.9, i) AS gamma FROM range(0, 36) r(i)), b AS (SELECT i AS beta_steps FROM range({low + 1}, 41) r(i))
 SELECT CAST(gamma_level * {40 - low} + 40 - beta_steps AS INTEGER) AS step, CAST(gamma_level AS INTEGER) AS gamma_level, CAST(beta_steps AS INTEGER) AS beta_steps,
        round(beta_steps * CAST(0.025 AS DOUBLE), 6) AS beta, round(gamma, 6) AS gamma FROM g, b"""
 
 
-def role_report(ratio: str) -> str:
-    return f"""WITH {BASE},
-t AS (SELECT verb, cluster, gold, count(*) AS n FROM base GROUP BY ALL),
+def role_report(ratio: str, chain: str = BASE, table: str = "base") -> str:
+    return f"""WITH {chain},
+t AS (SELECT verb, cluster, gold, count(*) AS n FROM {table} GROUP BY ALL),
 mj AS (SELECT *, sum(n) OVER (PARTITION BY verb, cluster) AS total, row_number() OVER (PARTITION BY verb, cluster ORDER BY n DESC, gold) AS r FROM t),
 pu AS (SELECT gold, {ratio} AS p FROM mj WHERE r = 1 GROUP BY gold),
 cr AS (SELECT verb, gold, max(n) AS h, sum(n) AS n FROM t GROUP BY ALL),
@@ -212,6 +241,31 @@ array_to_string(list_sort(list_distinct(w))[1:2], '|') AS first_two FROM d""",
         "session_frames": """WITH g AS (SELECT *, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events),
 s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g)
 SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS "end", count(*) AS n FROM s GROUP BY user_id, k""",
+    }
+    o |= {
+        "sweeps_labels": f"WITH {sweeps()} SELECT verb, cluster, count(*) AS n FROM swept GROUP BY ALL",
+        "sweeps_metric": f"WITH {sweeps()}, a AS (SELECT * FROM swept), {measure()}",
+        "sweeps_seeded": f"WITH {sweeps(True)}, a AS (SELECT * FROM swept), {measure()}",
+        "sweeps_per_verb": f"WITH {sweeps()}, a AS (SELECT * FROM swept), {measure('verb')}",
+        "sweeps_per_role": role_report("sum(n) / CAST(sum(total) AS DOUBLE)", sweeps(), "swept"),
+        "sweeps_consistency": f"WITH {sweeps()}, e AS (SELECT verb, head, count(DISTINCT cluster) AS k FROM swept GROUP BY ALL) SELECT count(*) AS pairs, round(avg(k), 6) AS mean_clusters FROM e",
+        "sweeps_overlap": f"""WITH {sweeps()}{RANKED}, bt AS (SELECT b.verb, b.cluster AS ca, s.cluster AS cb, count(*) AS n FROM base b JOIN swept s ON s.instance_id = b.instance_id GROUP BY ALL),
+mx AS (SELECT verb, ca, max(n) AS h, sum(n) AS n FROM bt GROUP BY ALL) SELECT verb, CAST(sum(n) AS BIGINT) AS n, round(100 * sum(h) / CAST(sum(n) AS DOUBLE), 6) AS overlap FROM mx GROUP BY verb""",
+        "first_partners": f"""WITH {ALL_PAIRS}, cm AS (SELECT lx.verb, lx.k, lx.l, lx.score FROM lx LEFT JOIN ps ON lx.verb = ps.verb AND lx.k = ps.k AND lx.l = ps.l LEFT JOIN fr ON lx.verb = fr.verb AND lx.k = fr.k AND lx.l = fr.l
+WHERE COALESCE(fr.score, 0) >= -0.05 - 1e-12 AND COALESCE(ps.score, 0) >= 0.5 - 1e-12 AND lx.score > 0.3 + 1e-12),
+bo AS (SELECT verb, k, l, score FROM cm UNION ALL SELECT verb, l, k, score FROM cm),
+rk AS (SELECT bo.*, row_number() OVER (PARTITION BY bo.verb, k ORDER BY round(score, 9) DESC, zl.size DESC, l) AS r FROM bo JOIN sizes zk ON zk.verb = bo.verb AND zk.cluster = k JOIN sizes zl ON zl.verb = bo.verb AND zl.cluster = l
+WHERE zl.size > zk.size OR (zl.size = zk.size AND l < k))
+SELECT verb, k AS cluster, l AS partner, round(score, 6) AS score FROM rk WHERE r = 1""",
+        "naive_cost": f"WITH {HIST} SELECT verb, CAST((sum(size) * sum(size) - sum(size * size)) // 2 AS BIGINT) AS instance_pairs, count(*) * (count(*) - 1) // 2 AS cluster_pairs FROM sizes GROUP BY verb",
+        "german_arguments": f"WITH {TREES} SELECT * FROM trees",
+        "german_metric": f"WITH {TREES}, a AS (SELECT *, rel || '|' || prep AS cluster FROM trees), {measure()}",
+        "edges_all_verbs": f"""WITH {W1}, c AS (SELECT 'lex' AS layer, verb, head AS v, count(*) AS k FROM w1 GROUP BY ALL UNION ALL SELECT 'pos', verb, pos, count(*) FROM w1 GROUP BY ALL
+UNION ALL SELECT 'frame', verb, CAST(frame_id AS VARCHAR), count(*) FROM w1 GROUP BY ALL)
+SELECT layer, CAST(sum(k * (k - 1) // 2) AS BIGINT) AS n, CAST(sum(k * (k - 1) // 2) AS DOUBLE) * CASE WHEN layer = 'frame' THEN -1 ELSE 1 END AS w FROM c WHERE k > 1 GROUP BY layer""",
+        "array_ops_whole": """WITH d AS (SELECT doc_id, string_split(text, ' ') AS w FROM documents)
+SELECT doc_id, CAST(len(list_filter(w, lambda x: length(x) > 4)) AS INTEGER) AS long_words, CAST(list_sum(list_transform(w, lambda x: length(x))) AS BIGINT) AS chars, list_contains(w, 'the') AS has_the,
+array_to_string(list_sort(list_distinct(w))[1:2], '|') AS first_two FROM d""",
     }
     event = "SELECT CAST(user_id % 10 AS VARCHAR) AS verb, 'k' || CAST(floor(CAST(json_extract(props, '$.k') AS INTEGER) / 10) AS BIGINT) AS head, ts FROM events"
     o["tumbling_counts"] = f"SELECT verb, head, date_trunc('hour', ts) AS start, count(*) AS n FROM ({event}) GROUP BY ALL"

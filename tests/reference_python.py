@@ -87,3 +87,28 @@ def propagate(instances: list[dict], how: str) -> dict[str, str]:
             if best:
                 label[a] = best[1]
     return {i["instance_id"]: label[i["cluster"]] for i in instances}
+
+
+def propagate_synchronous(instances: list[dict], how: str, seeds: dict[str, str] | None = None) -> dict[str, str]:
+    """Every step of the schedule; all vertices choose from the labels before the step."""
+    atoms: dict[str, list[dict]] = {}
+    for i in instances:
+        atoms.setdefault(i["cluster"], []).append(i)
+    names, seeds = sorted(atoms), {k: v for k, v in (seeds or {}).items() if k in atoms}
+    weight = {(a, b): tuple(pair_score(atoms[a], atoms[b], x, how) for x in ("frame", "pos", "lex")) for a in names for b in names if len(atoms[b]) > len(atoms[a])}
+    label = {a: min(k for k, v in seeds.items() if v == seeds[a]) if a in seeds else a for a in names}
+    for beta, gamma in schedule():
+        new = dict(label)
+        for a in names:
+            sums: dict[str, list[float]] = {}
+            for b in names:
+                w = weight.get((a, b))
+                if w and any(w):
+                    held = sums.setdefault(label[b], [0.0, 0.0, 0.0])
+                    for k in range(3):
+                        held[k] += w[k]
+            found = sorted((-round(v, 9), x) for x, s in sums.items() if (v := decide(*s, -0.05, beta, gamma)) > 0)
+            if found and a not in seeds:
+                new[a] = found[0][1]
+        label = new
+    return {i["instance_id"]: label[c] for c, members in atoms.items() for i in members}

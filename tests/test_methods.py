@@ -7,7 +7,8 @@ from rolegraph.graph.keys import FOUR_CUES, syntactic_key
 from rolegraph.graph.similarity import pair_scores
 from rolegraph.partition.agglomerate import agglomerate, agglomerate_raw, merge_log
 from rolegraph.partition.baseline import single_cluster_assignment, singleton_assignment, syntactic_baseline
-from rolegraph.partition.propagate import propagate
+from rolegraph.partition.propagate import propagate, propagate_synchronous, propagation_graph, synchronous_sweeps
+from rolegraph.partition.state import estimated_bytes
 from rolegraph.partition.thresholds import ThresholdSchedule
 from rolegraph.prep.planted import order_roles
 from tests import reference_python as ref
@@ -100,3 +101,48 @@ def test_edges_of_the_input(spark, keyed):
     nulls = keyed.withColumn("head", F.lit(None).cast("string")).withColumn("gold", F.lit(None).cast("string"))
     assert agglomerate(nulls).select("cluster").distinct().count() == keyed.select("cluster").distinct().count()
     assert evaluate(nulls).first()["n"] == keyed.count()
+
+
+@pytest.mark.parametrize("how, seeded", [("cosine", True), ("avgmax", False)])
+def test_synchronous_route_equals_the_full_walk(spark, keyed, how, seeded):
+    keyed = keyed.where("verb IN ('0', '1')")
+    rows = [r.asDict() for r in keyed.collect()]
+    names = {v: sorted({r["cluster"] for r in rows if r["verb"] == v}, key=lambda c, v=v: (-sum(r["cluster"] == c and r["verb"] == v for r in rows), c)) for v in "01"}
+    pairs = [("0", names["0"][0], "X"), ("0", names["0"][3], "X"), ("1", names["1"][0], "A"), ("1", names["1"][1], "B")]
+    seeds = spark.createDataFrame(pairs, "verb string, cluster string, label string") if seeded else None
+    found = partition(propagate(keyed, similarity=how, seeds=seeds, max_bytes=-1).collect())  # a bound of no bytes sends every verb to the DataFrame route
+    for verb in "01":
+        mine = [r for r in rows if r["verb"] == verb]
+        want = ref.propagate_synchronous(mine, how, {c: x for v, c, x in pairs if v == verb} if seeded else None)
+        assert {r["instance_id"]: found[r["instance_id"]][1] for r in mine} == want
+
+
+def test_engine_is_chosen_by_bytes(keyed):
+    keyed, schedule = keyed.where("verb IN ('0', '1')"), ThresholdSchedule(beta_step=0.25, gamma_decay=0.4)
+    sizes = {r["verb"]: r["bytes"] for r in estimated_bytes(collapse(keyed)).collect()}
+    limit = min(sizes.values())
+    both, kernel, frames = (partition(x.collect()) for x in (propagate(keyed, max_bytes=limit, schedule=schedule), propagate(keyed, engine="kernel", schedule=schedule), propagate(keyed, sweep="synchronous", schedule=schedule)))
+    assert both == {k: (kernel if sizes[v] <= limit else frames)[k] for k, (v, _) in kernel.items()}
+
+
+def test_synchronous_route_under_one_threshold_pair(keyed):
+    vertices, edges = propagation_graph(collapse(keyed.where("verb = '0'")))
+    walked = {(r["verb"], r["atom"]): r["label"] for r in synchronous_sweeps(vertices, edges, [(0.5, 0.3)] * 4, each=4).collect()}
+    found = {(r["verb"], r["atom"]): r["label"] for r in propagate_synchronous(vertices, edges, ThresholdSchedule(fixed=(0.5, 0.3))).collect()}
+    assert walked == found
+
+
+def test_singleton_start_and_the_worked_example(spark):
+    """One verb, three frames: the first head is object twice and subject once, the second is a phrase and a subject."""
+    shape = "instance_id string, verb string, frame_id long, head string, pos string, voice string, side string, rel string, prep string, gold string"
+    rows = [
+        ("1a", "break", 1, "john", "NNP", "active", "left", "SBJ", "", "A0"), ("1b", "break", 1, "window", "NN", "active", "right", "OBJ", "", "A1"), ("1c", "break", 1, "rock", "NN", "active", "right", "ADV", "with", "A2"),
+        ("2a", "break", 2, "rock", "NN", "active", "left", "SBJ", "", "A2"), ("2b", "break", 2, "window", "NN", "active", "right", "OBJ", "", "A1"), ("3a", "break", 3, "window", "NN", "active", "left", "SBJ", "", "A1"),
+    ]
+    inst = spark.createDataFrame(rows, shape)
+    alone = partition(agglomerate(syntactic_key(inst, init="singleton")).collect())
+    assert alone["1b"] == alone["2b"] == alone["3a"]  # one head, and no frame has two of them
+    assert alone["1c"] == alone["2a"] and len({alone[k] for k in ("1a", "1b", "1c")}) == 3
+    rival = spark.createDataFrame([*rows, ("3b", "break", 3, "window", "NN", "active", "right", "OBJ", "", "A1")], shape)
+    apart = partition(agglomerate(syntactic_key(rival, init="singleton")).collect())
+    assert apart["3a"] != apart["3b"]  # a frame that holds both keeps them apart
