@@ -89,7 +89,7 @@ def propagate(instances: list[dict], how: str) -> dict[str, str]:
     return {i["instance_id"]: label[i["cluster"]] for i in instances}
 
 
-def propagate_synchronous(instances: list[dict], how: str, seeds: dict[str, str] | None = None) -> dict[str, str]:
+def propagate_synchronous(instances: list[dict], how: str, seeds: dict[str, str] | None = None, steps=None) -> dict[str, str]:
     """Every step of the schedule; all vertices choose from the labels before the step."""
     atoms: dict[str, list[dict]] = {}
     for i in instances:
@@ -97,7 +97,7 @@ def propagate_synchronous(instances: list[dict], how: str, seeds: dict[str, str]
     names, seeds = sorted(atoms), {k: v for k, v in (seeds or {}).items() if k in atoms}
     weight = {(a, b): tuple(pair_score(atoms[a], atoms[b], x, how) for x in ("frame", "pos", "lex")) for a in names for b in names if len(atoms[b]) > len(atoms[a])}
     label = {a: min(k for k, v in seeds.items() if v == seeds[a]) if a in seeds else a for a in names}
-    for beta, gamma in schedule():
+    for beta, gamma in steps or schedule():
         new = dict(label)
         for a in names:
             sums: dict[str, list[float]] = {}

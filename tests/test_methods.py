@@ -110,10 +110,11 @@ def test_synchronous_route_equals_the_full_walk(spark, keyed, how, seeded):
     names = {v: sorted({r["cluster"] for r in rows if r["verb"] == v}, key=lambda c, v=v: (-sum(r["cluster"] == c and r["verb"] == v for r in rows), c)) for v in "01"}
     pairs = [("0", names["0"][0], "X"), ("0", names["0"][3], "X"), ("1", names["1"][0], "A"), ("1", names["1"][1], "B")]
     seeds = spark.createDataFrame(pairs, "verb string, cluster string, label string") if seeded else None
-    found = partition(propagate(keyed, similarity=how, seeds=seeds, max_bytes=-1).collect())  # a bound of no bytes sends every verb to the DataFrame route
+    walk = ThresholdSchedule() if seeded else ThresholdSchedule(beta_step=0.1, gamma_decay=0.6)
+    found = partition(propagate(keyed, similarity=how, seeds=seeds, schedule=walk, max_bytes=-1).collect())  # a bound of no bytes sends every verb to the DataFrame route
     for verb in "01":
         mine = [r for r in rows if r["verb"] == verb]
-        want = ref.propagate_synchronous(mine, how, {c: x for v, c, x in pairs if v == verb} if seeded else None)
+        want = ref.propagate_synchronous(mine, how, {c: x for v, c, x in pairs if v == verb} if seeded else None, [(beta, gamma) for *_, beta, gamma in walk.steps()])
         assert {r["instance_id"]: found[r["instance_id"]][1] for r in mine} == want
 
 
