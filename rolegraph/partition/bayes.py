@@ -1,7 +1,7 @@
 """Bayesian clustering of syntactic keys: Chinese-restaurant prior, Dirichlet-multinomial heads, greedy MAP.
 
 Factored: every verb alone. Coupled: the prior of joining two keys is re-estimated from the share of
-verbs that joined them, over a few rounds; what the rounds exchange is one row a pair of keys.
+verbs that joined them, over a few rounds; a verb's task gets the shares of its own pairs of keys by a join.
 """
 
 from __future__ import annotations
@@ -25,22 +25,28 @@ def _lgamma(x: np.ndarray) -> np.ndarray:
     return (y - 0.5) * np.log(y) - y + 0.9189385332046727 + 1 / (12 * y) - 1 / (360 * y**3) + 1 / (1260 * y**5) - shift
 
 
+def _sum(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Values, ascending, and counts of two rows together."""
+    values, place = np.unique(np.concatenate([a[0], b[0]]), return_inverse=True)
+    return values, np.bincount(place, np.concatenate([a[1], b[1]]), len(values))
+
+
 def map_clusters(s: State, alpha: float, beta: float, penalty: float, overlap: float, affinity: dict[tuple[str, str], float]) -> list[int]:
-    heads, frames, mult = s.counts["lex"].copy(), s.counts["frame"].copy(), s.weight["frame"]
-    n, width = heads.shape[0], max(1, heads.shape[1])
+    n, width, mult = len(s.names), max(1, len(s.weight["lex"])), s.weight["frame"]
+    heads, frames = ({i: s.row(layer, i) for i in range(n)} for layer in ("lex", "frame"))
     blocks = {i: [i] for i in range(n)}
 
     def likelihood(counts: np.ndarray) -> float:
-        return float(_lgamma(np.array(width * beta)) - _lgamma(np.array(counts.sum() + width * beta)) + (_lgamma(counts[counts > 0] + beta) - _lgamma(np.array(beta))).sum())
+        return float(_lgamma(np.array(width * beta)) - _lgamma(np.array(counts.sum() + width * beta)) + (_lgamma(counts + beta) - _lgamma(np.array(beta))).sum())
 
-    own = {i: likelihood(heads[i]) for i in range(n)}
+    own = {i: likelihood(heads[i][1]) for i in range(n)}
     gains: dict[tuple[int, int], float] = {}
 
     def gain(i: int, j: int) -> float:
-        joined = likelihood(heads[i] + heads[j]) - own[i] - own[j]
+        joined = likelihood(_sum(heads[i], heads[j])[1]) - own[i] - own[j]
         prior = float(_lgamma(np.array(len(blocks[i]) + len(blocks[j]))) - _lgamma(np.array(len(blocks[i]))) - _lgamma(np.array(len(blocks[j])))) - np.log(alpha)
-        both = ((frames[i] > 0) & (frames[j] > 0)) * (frames[i] + frames[j]) * mult
-        shared = both.sum() / max(1.0, s.sizes[i] + s.sizes[j])
+        both, x, y = np.intersect1d(frames[i][0], frames[j][0], assume_unique=True, return_indices=True)
+        shared = ((frames[i][1][x] + frames[j][1][y]) * mult[both]).sum() / max(1.0, s.sizes[i] + s.sizes[j])
         linked = sum(affinity.get((s.names[a], s.names[b]), 0.0) + affinity.get((s.names[b], s.names[a]), 0.0) for a in blocks[i] for b in blocks[j])
         return joined + prior - (penalty if shared > overlap else 0.0) + linked
 
@@ -52,11 +58,10 @@ def map_clusters(s: State, alpha: float, beta: float, penalty: float, overlap: f
         (i, j), best = max(gains.items(), key=lambda x: (x[1], (-x[0][0], -x[0][1])))
         if best <= 0:
             break
-        heads[i] += heads[j]
-        frames[i] += frames[j]
+        heads[i], frames[i] = _sum(heads[i], heads.pop(j)), _sum(frames[i], frames.pop(j))
         s.sizes[i] += s.sizes[j]
         blocks[i] += blocks.pop(j)
-        own[i] = likelihood(heads[i])
+        own[i] = likelihood(heads[i][1])
         gains = {k: v for k, v in gains.items() if i not in k and j not in k}
     final = [0] * n
     for i, members in blocks.items():
@@ -70,21 +75,23 @@ def bayes_cluster(instances: DataFrame, coupled: bool = False, alpha: float = 1.
     table = facts(collapse(instances))
     table = cut(table) if coupled else table
 
-    def kernel(affinity: dict[tuple[str, str], float]):
-        def run(pdf: pd.DataFrame) -> pd.DataFrame:
-            s = State(pdf, "cosine", ("lex", "pos", "frame"))
-            final = map_clusters(s, alpha, beta, penalty, overlap, affinity)
-            return frame([(s.verb, "map", s.names[i], s.names[j], None, None, None, None, None) for i, j in enumerate(final)])
+    def clusters(pdf: pd.DataFrame, affinity: dict[tuple[str, str], float]) -> pd.DataFrame:
+        s = State(pdf, "cosine", ("lex", "pos", "frame"))
+        final = map_clusters(s, alpha, beta, penalty, overlap, affinity)
+        return frame([(s.verb, "map", s.names[i], s.names[j], None, None, None, None, None) for i, j in enumerate(final)])
 
-        return run
+    def linked(pdf: pd.DataFrame, share: pd.DataFrame) -> pd.DataFrame:
+        return clusters(pdf, dict(zip(zip(share["x"], share["y"], strict=True), strength * np.log(share["p"] / (1 - share["p"])), strict=True)))
 
-    raw = table.groupBy("verb").applyInPandas(kernel({}), RESULT)
-    raw = cut(raw) if coupled else raw
-    for _ in range(rounds if coupled else 0):
+    if not coupled:
+        return assigned(instances, table.groupBy("verb").applyInPandas(lambda pdf: clusters(pdf, {}), RESULT))
+    raw = cut(table.groupBy("verb").applyInPandas(lambda pdf: clusters(pdf, {}), RESULT))
+    for _ in range(rounds):
         a = raw.select("verb", F.col("a").alias("x"), "b")
         b = raw.select("verb", F.col("a").alias("y"), F.col("b").alias("b2"))
-        pairs = a.join(b, "verb").where("x < y").groupBy("x", "y").agg(F.avg((F.col("b") == F.col("b2")).cast("double")).alias("p"), F.count("*").alias("n"))
-        # Keys are cue tuples, whose number does not grow with the corpus.
-        share = {(r["x"], r["y"]): (r["p"] * r["n"] + 0.5) / (r["n"] + 1.0) for r in pairs.where("n > 1").collect()}
-        raw = cut(table.groupBy("verb").applyInPandas(kernel({k: strength * float(np.log(p / (1 - p))) for k, p in share.items()}), RESULT))
+        pairs = a.join(b, "verb").where("x < y")
+        share = pairs.groupBy("x", "y").agg(F.sum((F.col("b") == F.col("b2")).cast("double")).alias("both"), F.count("*").alias("n"))
+        share = share.where("n > 1").select("x", "y", ((F.col("both") + 0.5) / (F.col("n") + 1.0)).alias("p"))
+        share = pairs.select("verb", "x", "y").join(share, ["x", "y"])
+        raw = cut(table.groupBy("verb").cogroup(share.groupBy("verb")).applyInPandas(linked, RESULT))
     return assigned(instances, raw)

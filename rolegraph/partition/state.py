@@ -12,6 +12,8 @@ from rolegraph.graph.collapse import Collapsed
 LAYERS = ("lex", "pos", "frame")
 #: Memory of one verb's state above which propagation gives way to the DataFrame route.
 KERNEL_MAX_BYTES = 1 << 30
+#: Cells (8 bytes each) of a dense block that scores are made from.
+BLOCK = 1 << 22
 
 
 def facts(collapsed: Collapsed, seeds: DataFrame | None = None) -> DataFrame:
@@ -32,7 +34,7 @@ def facts(collapsed: Collapsed, seeds: DataFrame | None = None) -> DataFrame:
 
 
 def estimated_bytes(collapsed: Collapsed) -> DataFrame:
-    """Bytes a verb's kernel needs: one row of doubles a cluster over values and signatures, and three square matrices."""
+    """Upper bound of the bytes a verb's kernel needs: a row of doubles a cluster over values and signatures, as if all occurred, and three square matrices."""
     clusters = collapsed.sizes.groupBy("verb").agg(F.count("*").alias("a"))
     values = collapsed.hist.groupBy("verb").agg(F.count_distinct("layer", "value").alias("v"))
     frames = collapsed.signatures.groupBy("verb").agg(F.count("*").alias("s"))
@@ -42,7 +44,12 @@ def estimated_bytes(collapsed: Collapsed) -> DataFrame:
 
 
 class State:
-    """Arrays of one verb, clusters in order of their names."""
+    """One verb's clusters in order of their names, with the counts that occur and no others.
+
+    A layer holds one entry (cluster, value, count) for each pair that occurs, in order of value. Scores
+    are made from blocks of values laid out densely, each of at most BLOCK cells, so memory follows the
+    entries and the square of the clusters, not clusters times values.
+    """
 
     def __init__(self, pdf: pd.DataFrame, similarity: str, layers: tuple[str, ...]):
         self.verb = pdf["verb"].iloc[0]
@@ -51,50 +58,78 @@ class State:
         self.sizes = size["n"].to_numpy(float)
         self.similarity, self.layers = similarity, layers
         index = {c: i for i, c in enumerate(self.names)}
-        self.counts, self.weight, self.rest = {}, {}, {}
+        self.who, self.at, self.n, self.weight, self.rest = {}, {}, {}, {}, {}
         for layer in LAYERS:
             part = pdf[pdf["kind"] == layer].sort_values(["value", "cluster"])
             # A value of one cluster meets no other, now or after merges: it only counts in the norm.
             alone = ~part["value"].duplicated(keep=False)
             self.rest[layer] = np.bincount(part.loc[alone, "cluster"].map(index).to_numpy(int), part.loc[alone, "n"].to_numpy(float) ** 2, len(self.names))
             part = part[~alone]
-            values = {v: i for i, v in enumerate(part["value"].drop_duplicates())}
-            table, weight = np.zeros((len(self.names), len(values))), np.ones(len(values))
-            if len(part):
-                at = part["value"].map(values).to_numpy()
-                table[part["cluster"].map(index).to_numpy(), at] = part["n"].to_numpy(float)
-                weight[at] = part["m"].to_numpy(float)
-            self.counts[layer], self.weight[layer] = table, weight
+            at, values = pd.factorize(part["value"])
+            weight = np.ones(len(values))
+            weight[at] = part["m"].to_numpy(float)
+            self.who[layer], self.at[layer], self.n[layer] = part["cluster"].map(index).to_numpy(int), at, part["n"].to_numpy(float)
+            self.weight[layer] = weight
         seeds = pdf[pdf["kind"] == "seed"]
         self.seeds = {index[c]: v for c, v in zip(seeds["cluster"], seeds["value"], strict=True) if c in index}
         self.evaluations = 0
 
+    def row(self, layer: str, i: int) -> tuple[np.ndarray, np.ndarray]:
+        """Values of a cluster, ascending, and their counts."""
+        mine = self.who[layer] == i
+        return self.at[layer][mine], self.n[layer][mine]
+
+    def blocks(self, layer: str, rows: np.ndarray):
+        """Counts of every cluster (rows) at the values that the clusters `rows` have, a block of values at a time, and the values' weights."""
+        who, at, n = self.who[layer], self.at[layer], self.n[layer]
+        asked = np.zeros(len(self.sizes), bool)
+        asked[rows] = True
+        mine = asked[who]
+        self.evaluations += int(mine.sum())
+        used = np.unique(at[mine])
+        width = max(1, BLOCK // len(self.sizes))
+        for k in range(0, len(used), width):
+            block = used[k : k + width]
+            part = slice(np.searchsorted(at, block[0]), np.searchsorted(at, block[-1], "right"))
+            place = np.searchsorted(block, at[part])
+            hit = block[place] == at[part]
+            dense = np.zeros((len(self.sizes), len(block)))
+            dense[who[part][hit], place[hit]] = n[part][hit]
+            yield dense, self.weight[layer][block]
+
     def scores(self, layer: str, rows: np.ndarray) -> np.ndarray:
         """Scores of the clusters `rows` with every cluster, as a matrix."""
         n = len(self.sizes)
         if layer not in self.layers:
             return np.full((len(rows), n), 1.0 if layer == "pos" else 0.0)
-        c, w = self.counts[layer], self.weight[layer]
-        a, sign = c[rows], -1.0 if layer == "frame" else 1.0
-        self.evaluations += int((a > 0).sum())
-        total = self.sizes[rows][:, None] + self.sizes[None, :]
         how = "avgmax" if layer == "frame" and self.similarity == "cosine" else self.similarity
+        out = np.zeros((len(rows), n))
+        for c, w in self.blocks(layer, rows):
+            a = c[rows]
+            if how == "cosine":
+                out += a @ c.T
+            elif how == "avgmax":
+                out += ((a * w) @ (c > 0).T) + (((a > 0) * w) @ c.T)
+            elif how == "density":
+                out += (a * w) @ c.T
+            else:
+                out += np.stack([2 * (np.minimum(x, c) * w).sum(1) for x in a])
         if how == "cosine":
-            norms = np.sqrt((c**2).sum(1) + self.rest[layer])
-            out = (a @ c.T) / np.maximum(1e-300, norms[rows][:, None] * norms[None, :])
-            return np.minimum(out, 1.0)
-        if how == "avgmax":
-            out = ((a * w) @ (c > 0).T + ((a > 0) * w) @ c.T) / np.maximum(1.0, total)
-        elif how == "density":
-            out = ((a * w) @ c.T) / np.maximum(1.0, self.sizes[rows][:, None] * self.sizes[None, :])
-        else:
-            out = np.stack([2 * (np.minimum(x, c) * w).sum(1) for x in a]) / np.maximum(1.0, total)
-        return sign * out
+            norms = np.sqrt(np.bincount(self.who[layer], self.n[layer] ** 2, n) + self.rest[layer])
+            return np.minimum(out / np.maximum(1e-300, norms[rows][:, None] * norms[None, :]), 1.0)
+        join = np.multiply if how == "density" else np.add
+        out /= np.maximum(1.0, join(self.sizes[rows][:, None], self.sizes[None, :]))
+        return -out if layer == "frame" else out
 
     def merge(self, keep: int, gone: int) -> None:
         self.sizes[keep] += self.sizes[gone]
         self.sizes[gone] = 0
-        for c in (*self.counts.values(), *self.rest.values()):
-            c[keep] += c[gone]
-            c[gone] = 0
-
+        for layer in LAYERS:
+            who, at, n = self.who[layer], self.at[layer], self.n[layer]
+            mine, theirs = np.flatnonzero(who == keep), np.flatnonzero(who == gone)
+            both = np.isin(at[theirs], at[mine])
+            n[mine[np.searchsorted(at[mine], at[theirs[both]])]] += n[theirs[both]]
+            who[theirs] = keep
+            self.who[layer], self.at[layer], self.n[layer] = (np.delete(x, theirs[both]) for x in (who, at, n))
+            self.rest[layer][keep] += self.rest[layer][gone]
+            self.rest[layer][gone] = 0

@@ -28,6 +28,14 @@ def pair_score(x: list[dict], y: list[dict], layer: str, how: str) -> float:
         return min(1.0, dot / (sum(c * c for c in p.values()) * sum(c * c for c in q.values())) ** 0.5)
     if how == "density":
         return sum(indicator(a, b, name) for a in x for b in y) / (len(x) * len(y))
+    if how == "matching":
+        free, pairs = list(y), 0
+        for a in x:
+            found = next((b for b in free if indicator(a, b, name)), None)
+            if found is not None:
+                free.remove(found)
+                pairs += 1
+        return (-2 if layer == "frame" else 2) * pairs / (len(x) + len(y))
     best = min if layer == "frame" else max
     total = sum(best(indicator(a, b, name) for b in y) for a in x) + sum(best(indicator(a, b, name) for a in x) for b in y)
     return total / (len(x) + len(y))
@@ -39,8 +47,8 @@ def decide(frame: float, pos: float, lex: float, alpha: float, beta: float, gamm
     return lex if lex > gamma + 1e-12 else 0.0
 
 
-def agglomerate(instances: list[dict], how: str) -> dict[str, str]:
-    """instance_id -> cluster for one verb, by the full walk."""
+def agglomerate(instances: list[dict], how: str, admits: str = "ordered") -> dict[str, str]:
+    """instance_id -> cluster for one verb, by the full walk. admits: ordered, strict (larger partners only) or all_pairs."""
     clusters: dict[str, list[dict]] = {}
     for i in instances:
         clusters.setdefault(i["cluster"], []).append(i)
@@ -54,8 +62,9 @@ def agglomerate(instances: list[dict], how: str) -> dict[str, str]:
 
     for beta, gamma in schedule():
         rank = lambda c: (-len(clusters[c]), c)
-        for c in sorted(clusters, key=rank)[1:]:
-            larger = [k for k in clusters if k != c and rank(k) < rank(c)]
+        for c in sorted(clusters, key=rank)[admits != "all_pairs" :]:
+            may = {"ordered": lambda k, c=c: rank(k) < rank(c), "strict": lambda k, c=c: len(clusters[k]) > len(clusters[c]), "all_pairs": lambda k: True}[admits]
+            larger = [k for k in clusters if k != c and may(k)]
             found = [(decide(*scores(c, k), -0.05, beta, gamma), k) for k in larger]
             value, winner = max(found, key=lambda f: (round(f[0], 12), len(clusters[f[1]]), [-ord(ch) for ch in f[1]]), default=(0, None))
             if value > 0:

@@ -1,3 +1,5 @@
+import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -5,6 +7,7 @@ from rolegraph.evaluate.clustering import evaluate
 from rolegraph.graph.collapse import collapse
 from rolegraph.graph.keys import FOUR_CUES, syntactic_key
 from rolegraph.graph.similarity import pair_scores
+from rolegraph.partition import state
 from rolegraph.partition.agglomerate import agglomerate, agglomerate_raw, merge_log
 from rolegraph.partition.baseline import single_cluster_assignment, singleton_assignment, syntactic_baseline
 from rolegraph.partition.propagate import propagate, propagate_synchronous, propagation_graph, synchronous_sweeps
@@ -35,6 +38,50 @@ def test_kernels_equal_the_brute_force(keyed, how):
         assert {k: spread[k][1] for k in (r["instance_id"] for r in mine)} == ref.propagate(mine, how)
 
 
+@pytest.mark.parametrize("how, admits", [("matching", "ordered"), ("density", "ordered"), ("cosine", "strict"), ("cosine", "all_pairs"), ("avgmax", "all_pairs")])
+def test_variants_equal_the_brute_force(keyed, how, admits):
+    rows = [r.asDict() for r in keyed.where("verb IN ('0', '1')").collect()]
+    options = {"candidates": "all_pairs"} if admits == "all_pairs" else {"size_rule": admits}
+    found = partition(agglomerate(keyed.where("verb IN ('0', '1')"), similarity=how, **options).collect())
+    for verb in "01":
+        mine = [r for r in rows if r["verb"] == verb]
+        assert {r["instance_id"]: found[r["instance_id"]][1] for r in mine} == ref.agglomerate(mine, how, admits)
+
+
+@pytest.mark.parametrize("how", ["cosine", "avgmax", "density", "matching"])
+def test_state_equals_dense_counts(monkeypatch, how):
+    """Blocks of two values, some merges: every score equals that of a dense table, and a row counts its own entries only."""
+    rng, clusters = np.random.default_rng(3), 7
+    table, weight = rng.integers(0, 4, (clusters, 30)) * (rng.random((clusters, 30)) < 0.4), rng.integers(1, 5, 30)
+    sizes = np.maximum(1, table.sum(axis=1))
+    rows = [("v", "size", f"c{i}", None, int(sizes[i]), 1) for i in range(clusters)]
+    layer, sign = ("lex", 1) if how == "cosine" else ("frame", -1)
+    rows += [("v", layer, f"c{i}", f"x{j:02}", int(table[i, j]), int(weight[j])) for i in range(clusters) for j in range(30) if table[i, j]]
+    monkeypatch.setattr(state, "BLOCK", 2 * clusters)
+    s = state.State(pd.DataFrame(rows, columns=["verb", "kind", "cluster", "value", "n", "m"]), how, state.LAYERS)
+    c, z = table.astype(float), sizes.astype(float)
+    for keep, gone in ((0, 3), (5, 1), (0, 5)):
+        s.merge(keep, gone)
+        for x in (c, z):
+            x[keep] += x[gone]
+            x[gone] = 0
+        for i in range(clusters):
+            before = s.evaluations
+            got = s.scores(layer, np.array([i]))[0]
+            shared = ((table > 0).sum(axis=0) > 1) & (c[i] > 0)
+            assert s.evaluations - before == shared.sum()
+            for j in range(clusters):
+                if i != j:
+                    a, b, common = c[i], c[j], (c[i] > 0) & (c[j] > 0)
+                    want = {
+                        "cosine": (a * b).sum() / max(1e-300, np.sqrt((a**2).sum() * (b**2).sum())),
+                        "avgmax": ((a + b) * weight)[common].sum() / max(1, z[i] + z[j]),
+                        "density": (a * b * weight).sum() / max(1, z[i] * z[j]),
+                        "matching": 2 * (np.minimum(a, b) * weight).sum() / max(1, z[i] + z[j]),
+                    }[how]
+                    assert got[j] == pytest.approx(sign * want, abs=1e-12)
+
+
 @pytest.mark.parametrize("layer", ["lex", "pos", "frame"])
 @pytest.mark.parametrize("how", ["avgmax", "cosine", "density"])
 def test_collapsed_scores_equal_instance_scores(keyed, layer, how):
