@@ -82,10 +82,8 @@ def _windows(s, d) -> DataFrame:
     return o.select("o_orderkey", F.row_number().over(w).alias("nth"), F.lag("o_orderkey").over(w).alias("previous"), F.lead("o_orderkey").over(w).alias("following"), F.ntile(4).over(w).alias("quarter"), F.count("*").over(w.rowsBetween(-2, 0)).alias("recent"))
 
 
-def _arrays(s, d, whole: bool = False) -> DataFrame:
-    words = F.split("text", " ")
-    words = words if whole else F.slice(words, 1, 20)
-    docs = load_table(s, d, "documents").select("doc_id", words.alias("w"))
+def _arrays(s, d) -> DataFrame:
+    docs = load_table(s, d, "documents").select("doc_id", F.split("text", " ").alias("w"))
     return docs.select(
         "doc_id",
         F.size(F.filter("w", lambda x: F.length(x) > 4)).alias("long_words"),
@@ -119,8 +117,7 @@ QUERIES = {
     "set_ops": _sets,
     "semi_anti_args": _semi_anti,
     "window_functions": _windows,
-    "array_ops": _arrays,
-    "array_ops_whole": lambda s, d: _arrays(s, d, whole=True),
+    "array_ops_whole": _arrays,
     "date_ops": _dates,
     "rollup_orders": _nation_rollup,
     "larger_partners": _larger_pairs,

@@ -12,7 +12,7 @@ from rolegraph.evaluate.significance import sign_test
 from rolegraph.graph.collapse import collapse, frame_signatures, gram
 from rolegraph.graph.combine import combine_layers
 from rolegraph.graph.keys import FOUR_CUES, TWO_CUES, syntactic_key
-from rolegraph.graph.layers import COLUMN, multi_layer_edges
+from rolegraph.graph.layers import COLUMN
 from rolegraph.graph.similarity import pair_scores, wide_scores
 from rolegraph.io.sources import load_table
 from rolegraph.operators import relational
@@ -262,8 +262,7 @@ def text_instances(s, d, lang: str = "en") -> DataFrame:
 def text_roles(lang: str, cues):
     def run(s, d) -> DataFrame:
         inst = syntactic_key(text_instances(s, d, lang), cues)
-        frequent = inst.groupBy("verb").agg(F.count("*").alias("n")).where("n >= 20").select("verb")
-        return label_instances(agglomerate(inst.join(frequent, "verb"))).groupBy("verb", "role").agg(F.count("*").alias("n"), F.count_distinct("head").alias("heads"))
+        return label_instances(agglomerate(inst)).groupBy("verb", "role").agg(F.count("*").alias("n"), F.count_distinct("head").alias("heads"))
 
     return run
 
@@ -326,13 +325,8 @@ def scaling(s, d) -> DataFrame:
     )
 
 
-def edges_small(s, d) -> DataFrame:
-    """Instance edges of one verb, counted by layer: what collapsing saves."""
-    return multi_layer_edges(keyed(s, d).where("verb = '0'")).groupBy("layer").agg(F.count("*").alias("n"), F.sum("weight").alias("w"))
-
-
 def edges_all(s, d) -> DataFrame:
-    """The same over all verbs, counted from how many instances share a value, so that no pairs are made."""
+    """Instance edges of all verbs by layer, which collapsing saves: counted from how many instances share a value, so that no pairs are made."""
     out = None
     for layer, value in COLUMN.items():
         k = keyed(s, d).where(F.col(value).isNotNull()).groupBy("verb", value).agg(F.count("*").alias("k"))
@@ -358,7 +352,6 @@ def queries() -> dict:
         "cluster_sizes": lambda s, d: collapse(keyed(s, d)).sizes,
         "frame_signatures": lambda s, d: frame_signatures(keyed(s, d)).select("verb", F.array_join(F.transform("signature", lambda x: F.concat_ws(":", x["cluster"], x["n"].cast("string"))), ",").alias("signature"), "frames"),
         "gram_lex": lambda s, d: gram(collapse(keyed(s, d)).hist).where("layer = 'lex'").drop("layer"),
-        "edges_one_verb": edges_small,
         "edges_all_verbs": edges_all,
         "decision_list_fixed": decision_list,
         "propagation_edges": edges_query,
@@ -454,8 +447,7 @@ def queries() -> dict:
         "conversation_arguments": conversation_roles,
         "language_discovery": language_discovery,
         "vector_single_layer": vector_clusters,
-        "string_normalise_whole": lambda s, d: load_table(s, d, "documents").select("doc_id", F.transform(F.split("text", " "), lambda w: normalise_lemma(w)).alias("lemmas")),
-        "string_normalise": lambda s, d: load_table(s, d, "documents").select("doc_id", normalise_lemma(F.substring_index("text", " ", 1)).alias("lemma")),
+        "string_normalise_whole": lambda s, d: load_table(s, d, "documents").select("doc_id", F.array_join(F.transform(F.split("text", " "), lambda w: normalise_lemma(w)), " ").alias("lemmas")),
     }
     for layer, how in (("lex", "avgmax"), ("pos", "avgmax"), ("frame", "avgmax"), ("lex", "cosine"), ("pos", "cosine"), ("lex", "density"), ("lex", "matching")):
         q[f"pair_{how}_{layer}"] = pair_query(layer, how)

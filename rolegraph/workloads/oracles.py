@@ -165,10 +165,6 @@ def oracles() -> dict[str, str]:
         "cluster_sizes": f"WITH {HIST} SELECT * FROM sizes",
         "frame_signatures": f"WITH {SIGNED} SELECT * FROM sigs",
         "gram_lex": f"WITH {HIST} SELECT x.verb, x.cluster AS k, y.cluster AS l, CAST(sum(x.n * y.n) AS BIGINT) AS dot FROM hist x JOIN hist y ON x.verb = y.verb AND x.layer = y.layer AND x.value = y.value AND x.cluster <= y.cluster WHERE x.layer = 'lex' GROUP BY ALL",
-        "edges_one_verb": f"""WITH {W1}, v AS (SELECT * FROM w1 WHERE verb = '0')
-SELECT 'lex' AS layer, count(*) AS n, CAST(count(*) AS DOUBLE) AS w FROM v a JOIN v b ON a.head = b.head AND a.instance_id < b.instance_id
-UNION ALL SELECT 'pos', count(*), CAST(count(*) AS DOUBLE) FROM v a JOIN v b ON a.pos = b.pos AND a.instance_id < b.instance_id
-UNION ALL SELECT 'frame', count(*), -1 * CAST(count(*) AS DOUBLE) FROM v a JOIN v b ON a.frame_id = b.frame_id AND a.instance_id < b.instance_id""",
         "decision_list_fixed": f"""WITH {ALL_PAIRS} SELECT lx.verb, lx.k, lx.l, round(CASE WHEN COALESCE(fr.score, 0) < -0.05 - 1e-12 THEN -1 WHEN COALESCE(ps.score, 0) < 0.5 - 1e-12 THEN -1
 WHEN lx.score > 0.3 + 1e-12 THEN lx.score ELSE 0 END, 6) AS combined FROM lx LEFT JOIN ps ON lx.verb = ps.verb AND lx.k = ps.k AND lx.l = ps.l LEFT JOIN fr ON lx.verb = fr.verb AND lx.k = fr.k AND lx.l = fr.l""",
         "propagation_edges": f"WITH {EDGES} SELECT verb, layer, a, b, round(w, 6) AS w FROM edges",
@@ -215,8 +211,8 @@ SELECT found, gold, both_n AS "both", round(100 * (both_n / CAST(found AS DOUBLE
         "quality_metric": f"WITH a AS (SELECT source AS verb, lang AS cluster, CAST(quality AS VARCHAR) AS gold FROM labels JOIN documents USING (doc_id)), {measure()}",
         "toxicity_metric": f"WITH a AS (SELECT source AS verb, lang AS cluster, CAST(toxic AS VARCHAR) AS gold FROM labels JOIN documents USING (doc_id)), {measure()}",
         "scaling_counts": f"WITH {SIGNED} SELECT (SELECT count(*) FROM keyed) AS instances, (SELECT count(DISTINCT frame_id) FROM keyed) AS frames, (SELECT count(*) FROM sizes) AS clusters, (SELECT count(*) FROM hist) AS hist_rows, (SELECT count(*) FROM sigs) AS signatures",
-        "string_normalise": r"""WITH f AS (SELECT doc_id, lower(string_split(text, ' ')[1]) AS w FROM documents)
-SELECT doc_id, CASE WHEN regexp_matches(w, '^\$[0-9][0-9.,]*$') THEN '$CD' WHEN regexp_matches(w, '^[0-9][0-9.,]*$') THEN 'CD' ELSE w END AS lemma FROM f""",
+        "string_normalise_whole": r"""WITH f AS (SELECT doc_id, string_split(lower(text), ' ') AS w FROM documents)
+SELECT doc_id, array_to_string(list_transform(w, lambda x: CASE WHEN regexp_matches(x, '^\$[0-9][0-9.,]*$') THEN '$CD' WHEN regexp_matches(x, '^[0-9][0-9.,]*$') THEN 'CD' ELSE x END), ' ') AS lemmas FROM f""",
         # Relational and time operators.
         "json_props": "SELECT event_id, user_id, event_type, CAST(json_extract(props, '$.k') AS INTEGER) AS k, CAST(json_extract(props, '$.k') AS INTEGER) AS kv FROM events",
         "asof_events": """SELECT event_id, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_purchase FROM events""",
@@ -228,9 +224,6 @@ SELECT 'both' AS op, count(*) AS n FROM (SELECT * FROM x INTERSECT SELECT * FROM
 UNION ALL SELECT 'missed', count(*) FROM w1 WHERE instance_id NOT IN (SELECT instance_id FROM wa) UNION ALL SELECT 'wrong', count(*) FROM wa WHERE instance_id NOT IN (SELECT instance_id FROM w1)""",
         "window_functions": """SELECT o_orderkey, CAST(row_number() OVER w AS INTEGER) AS nth, lag(o_orderkey) OVER w AS previous, lead(o_orderkey) OVER w AS following, CAST(ntile(4) OVER w AS INTEGER) AS quarter,
 count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS recent FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)""",
-        "array_ops": """WITH d AS (SELECT doc_id, string_split(text, ' ')[1:20] AS w FROM documents)
-SELECT doc_id, CAST(len(list_filter(w, lambda x: length(x) > 4)) AS INTEGER) AS long_words, CAST(list_sum(list_transform(w, lambda x: length(x))) AS BIGINT) AS chars, list_contains(w, 'the') AS has_the,
-array_to_string(list_sort(list_distinct(w))[1:2], '|') AS first_two FROM d""",
         "date_ops": """SELECT strftime(date_trunc('month', o_orderdate), '%Y-%m') AS month, o_orderstatus, count(*) AS n, CAST(max(date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE))) AS INTEGER) AS last_day FROM orders GROUP BY ALL""",
         "rollup_orders": "SELECT r_name, n_name, count(*) AS customers FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)",
         "larger_partners": f"WITH {HIST} SELECT a.verb, a.cluster, count(*) AS candidates FROM sizes a JOIN sizes b ON a.verb = b.verb AND b.size > a.size GROUP BY ALL",
