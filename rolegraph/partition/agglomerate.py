@@ -38,14 +38,16 @@ def merge_state(s: State, schedule: ThresholdSchedule, size_rule: str, candidate
             ok = (z[None, :] > z[:, None]) | ((z[None, :] == z[:, None]) & (everyone[None, :] < everyone[:, None]))
         return ok & live[:, None] & live[None, :] & ~np.eye(n, dtype=bool)
 
-    partner = admissible()
+    partner, open_pairs = admissible(), None
     for step, level, b, beta, gamma in schedule.steps():
         passes += 1
         if jump:
-            good = partner & (score["frame"] >= schedule.alpha - TOLERANCE) & (score["pos"] >= beta - TOLERANCE) & (score["lex"] > gamma + TOLERANCE)
-            if not good.any():
+            if open_pairs is None:  # pairs that some step may yet merge; they change with merges alone
+                able = partner & (score["frame"] >= schedule.alpha - TOLERANCE) & (score["lex"] > 0)
+                open_pairs = score["pos"][able], score["lex"][able]
+            if not len(open_pairs[0]) or not ((open_pairs[0] >= beta - TOLERANCE) & (open_pairs[1] > gamma + TOLERANCE)).any():
                 continue
-        effective += 1
+        effective, open_pairs = effective + 1, None
         order = sorted(np.flatnonzero(live), key=lambda i: (-s.sizes[i], i))
         todo = order[1:] if candidates != "all_pairs" else order
         while todo:
@@ -82,6 +84,11 @@ def merge_state(s: State, schedule: ThresholdSchedule, size_rule: str, candidate
 
 def merge_kernel(similarity, size_rule, schedule, candidates, cache, resort, jump, layers):
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        size = pdf[pdf["kind"] == "size"]
+        if jump and len(size) == 1:  # most verbs of free text: one cluster, so nothing to score
+            name, verb = size["cluster"].iloc[0], size["verb"].iloc[0]
+            work = (("naive_evaluations", 0), ("evaluations", 0), ("steps", sum(1 for _ in schedule.steps())), ("effective_steps", 0), ("merges", 0))
+            return frame([(verb, "map", name, name, None, None, None, None, int(size["n"].iloc[0])), *[(verb, "cost", x, None, None, None, None, None, v) for x, v in work]])
         s = State(pdf, similarity, layers)
         start = s.sizes.copy()
         final, log, passes, effective = merge_state(s, schedule, size_rule, candidates, cache, resort, jump)
