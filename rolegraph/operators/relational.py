@@ -110,7 +110,76 @@ def _larger_pairs(s, d) -> DataFrame:
     return z.join(other, "verb").where("m > n").groupBy("verb", "cluster").agg(F.count("*").alias("candidates"))
 
 
+def recent_within(rows: DataFrame, by: str, at: Column, days: int, name: str) -> DataFrame:
+    """Adds how many rows of the same key lie at most `days` days before each row, itself and its peers included."""
+    day = F.datediff(at, F.lit("1970-01-01").cast("date"))
+    return rows.withColumn(name, F.count("*").over(W.partitionBy(by).orderBy(day).rangeBetween(-days, 0)))
+
+
+def stratified_sample(df: DataFrame, by: list[str], key: str, k: int, seed: int = 7) -> DataFrame:
+    """k rows of every stratum, all of a smaller one: those of least seeded hash, so that reruns and partitionings agree.
+
+    The rank limit is applied within each task before the shuffle, so a hot stratum sends k rows a task.
+    """
+    drawn = F.md5(F.concat_ws("|", F.lit(str(seed)), F.col(key).cast("string")))
+    return top_k(df.withColumn("__draw", drawn), by, [F.col("__draw"), F.col(key)], k).drop("__draw", "rank")
+
+
+def _range_frames(s, d) -> DataFrame:
+    o = load_table(s, d, "orders").select("o_orderkey", "o_custkey", "o_orderdate")
+    return recent_within(o, "o_custkey", F.col("o_orderdate"), 90, "in_90_days").select("o_orderkey", "in_90_days")
+
+
+def _percentiles(s, d) -> DataFrame:
+    """Sketched quartiles, first and last event of each type: bounded state a group, whatever its size."""
+    e = load_table(s, d, "events").select("event_id", "event_type", "ts", F.get_json_object("props", "$.k").cast("int").alias("k"))
+    at = F.percentile_approx("k", [0.25, 0.5, 0.75], 10_000)
+    found = e.groupBy("event_type").agg(at.alias("q"), F.min_by("event_id", F.struct("ts", "event_id")).alias("first_event"), F.max_by("event_id", F.struct("ts", "event_id")).alias("last_event"))
+    return found.select("event_type", *[F.col("q")[i].alias(n) for i, n in enumerate(("lower", "middle", "upper"))], "first_event", "last_event")
+
+
+def _unpivot(s, d) -> DataFrame:
+    """Counts of roles by relation, made wide and long again, so that absent pairs appear with 0."""
+    roles = [f"A{k}" for k in range(6)]
+    wide = order_roles(s, d).groupBy("rel").pivot("gold", roles).count().na.fill(0)
+    return wide.unpivot("rel", roles, "gold", "n")
+
+
+def _strings(s, d) -> DataFrame:
+    c = load_table(s, d, "customer")
+    return c.select(
+        "c_custkey",
+        F.levenshtein("c_name", "c_mktsegment").alias("distance"),
+        F.translate("c_mktsegment", "AEIOU", "12345").alias("coded"),
+        F.regexp_extract("c_name", "0*([0-9]+)$", 1).alias("number"),
+    )
+
+
+def _maps(s, d) -> DataFrame:
+    """Tag counts of a verb as a map, and whether its active and passive instances share a tag. Tags are few, words would not be."""
+    n = order_roles(s, d).groupBy("verb", "pos", "voice").agg(F.count("*").alias("n"))
+    tags = n.groupBy("verb", "pos").agg(F.sum("n").alias("n"), F.collect_set("voice").alias("voices"))
+    held = tags.groupBy("verb").agg(
+        F.map_from_entries(F.collect_list(F.struct("pos", "n"))).alias("m"),
+        F.collect_set(F.when(F.array_contains("voices", "active"), F.col("pos"))).alias("a"),
+        F.collect_set(F.when(F.array_contains("voices", "passive"), F.col("pos"))).alias("p"),
+    )
+    return held.select(
+        "verb",
+        F.array_join(F.array_sort(F.map_keys("m")), ",").alias("tags"),
+        F.coalesce(F.try_element_at("m", F.lit("NN")), F.lit(0)).alias("nouns"),
+        F.aggregate(F.map_values(F.map_filter("m", lambda k, _: k != "NN")), F.lit(0).cast("long"), lambda x, y: x + y).alias("others"),
+        F.arrays_overlap("a", "p").alias("shared"),
+    )
+
+
 QUERIES = {
+    "range_frames": _range_frames,
+    "percentiles_events": _percentiles,
+    "unpivot_roles": _unpivot,
+    "string_distance": _strings,
+    "map_ops": _maps,
+    "stratified_sample_orders": lambda s, d: stratified_sample(load_table(s, d, "orders"), ["o_orderpriority"], "o_orderkey", 20).select("o_orderkey", "o_orderpriority"),
     "json_props": _props,
     "asof_events": _asof,
     "interval_overlap": _intervals,

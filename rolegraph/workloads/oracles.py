@@ -214,6 +214,14 @@ SELECT found, gold, both_n AS "both", round(100 * (both_n / CAST(found AS DOUBLE
         "string_normalise_whole": r"""WITH f AS (SELECT doc_id, string_split(lower(text), ' ') AS w FROM documents)
 SELECT doc_id, array_to_string(list_transform(w, lambda x: CASE WHEN regexp_matches(x, '^\$[0-9][0-9.,]*$') THEN '$CD' WHEN regexp_matches(x, '^[0-9][0-9.,]*$') THEN 'CD' ELSE x END), ' ') AS lemmas FROM f""",
         # Relational and time operators.
+        "range_frames": """SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY date_diff('day', DATE '1970-01-01', CAST(o_orderdate AS DATE)) RANGE BETWEEN 90 PRECEDING AND CURRENT ROW) AS in_90_days FROM orders""",
+        "percentiles_events": """WITH e AS (SELECT *, CAST(json_extract(props, '$.k') AS INTEGER) AS k FROM events), r AS (SELECT *, row_number() OVER (PARTITION BY event_type ORDER BY ts, event_id) AS up, row_number() OVER (PARTITION BY event_type ORDER BY ts DESC, event_id DESC) AS down FROM e)
+SELECT event_type, quantile_disc(k, 0.25) AS lower, quantile_disc(k, 0.5) AS middle, quantile_disc(k, 0.75) AS upper, max(event_id) FILTER (WHERE up = 1) AS first_event, max(event_id) FILTER (WHERE down = 1) AS last_event FROM r GROUP BY event_type""",
+        "unpivot_roles": f"WITH {W1} SELECT r.rel, g.gold, count(w1.gold) AS n FROM (SELECT DISTINCT rel FROM w1) r CROSS JOIN (SELECT 'A' || k AS gold FROM range(6) t(k)) g LEFT JOIN w1 ON w1.rel = r.rel AND w1.gold = g.gold GROUP BY ALL",
+        "string_distance": """SELECT c_custkey, CAST(levenshtein(c_name, c_mktsegment) AS INTEGER) AS distance, translate(c_mktsegment, 'AEIOU', '12345') AS coded, regexp_extract(c_name, '0*([0-9]+)$', 1) AS number FROM customer""",
+        "map_ops": f"""WITH {W1}, t AS (SELECT verb, pos, count(*) AS n, bool_or(voice = 'active') AS a, bool_or(voice = 'passive') AS p FROM w1 GROUP BY ALL)
+SELECT verb, string_agg(pos, ',' ORDER BY pos) AS tags, CAST(COALESCE(sum(n) FILTER (WHERE pos = 'NN'), 0) AS BIGINT) AS nouns, CAST(COALESCE(sum(n) FILTER (WHERE pos <> 'NN'), 0) AS BIGINT) AS others, bool_or(a AND p) AS shared FROM t GROUP BY verb""",
+        "stratified_sample_orders": "SELECT o_orderkey, o_orderpriority FROM (SELECT *, row_number() OVER (PARTITION BY o_orderpriority ORDER BY md5('7|' || o_orderkey), o_orderkey) AS r FROM orders) WHERE r <= 20",
         "json_props": "SELECT event_id, user_id, event_type, CAST(json_extract(props, '$.k') AS INTEGER) AS k, CAST(json_extract(props, '$.k') AS INTEGER) AS kv FROM events",
         "asof_events": """SELECT event_id, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_purchase FROM events""",
         "interval_overlap": """WITH e AS (SELECT user_id % 10 AS key, event_id AS id, CAST(floor(epoch(ts)) AS BIGINT) AS s, event_type FROM events)
@@ -244,6 +252,9 @@ SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS "end", count(*
         "sweeps_consistency": f"WITH {sweeps()}, e AS (SELECT verb, head, count(DISTINCT cluster) AS k FROM swept GROUP BY ALL) SELECT count(*) AS pairs, round(avg(k), 6) AS mean_clusters FROM e",
         "sweeps_overlap": f"""WITH {sweeps()}{RANKED}, bt AS (SELECT b.verb, b.cluster AS ca, s.cluster AS cb, count(*) AS n FROM base b JOIN swept s ON s.instance_id = b.instance_id GROUP BY ALL),
 mx AS (SELECT verb, ca, max(n) AS h, sum(n) AS n FROM bt GROUP BY ALL) SELECT verb, CAST(sum(n) AS BIGINT) AS n, round(100 * sum(h) / CAST(sum(n) AS DOUBLE), 6) AS overlap FROM mx GROUP BY verb""",
+        "sweeps_verdict": f"""SELECT m.*, b.pu AS base_pu, b.f1 AS base_f1, m.pu > b.pu AS adequate, m.f1 > b.f1 AS non_trivial FROM (WITH {sweeps()},
+a AS (SELECT 'sweeps' AS method, verb, cluster, gold FROM swept UNION ALL SELECT 'initial', verb, cluster, gold FROM keyed UNION ALL SELECT 'one_cluster', verb, 'all', gold FROM w1), {measure('method')}) m
+CROSS JOIN (WITH {BASE}, a AS (SELECT * FROM base), {measure()}) b""",
         "first_partners": f"""WITH {ALL_PAIRS}, cm AS (SELECT lx.verb, lx.k, lx.l, lx.score FROM lx LEFT JOIN ps ON lx.verb = ps.verb AND lx.k = ps.k AND lx.l = ps.l LEFT JOIN fr ON lx.verb = fr.verb AND lx.k = fr.k AND lx.l = fr.l
 WHERE COALESCE(fr.score, 0) >= -0.05 - 1e-12 AND COALESCE(ps.score, 0) >= 0.5 - 1e-12 AND lx.score > 0.3 + 1e-12),
 bo AS (SELECT verb, k, l, score FROM cm UNION ALL SELECT verb, l, k, score FROM cm),
