@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
-from rolegraph.schema import SENTENCES, TABLES
+from rolegraph.schema import INSTANCES, SENTENCES, TABLES
 
 
 def load_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -15,6 +15,18 @@ def load_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return reader.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def read_instances(spark: SparkSession, path: str, form: str = "parquet") -> DataFrame:
+    """Argument instances from parquet, json or csv (with a header) files.
+
+    The schema is explicit, so nothing is read to infer it; absent columns are null, further ones are not read. Rows
+    that do not fit the schema fail the read instead of becoming nulls. In csv an empty field is null and "" is empty.
+    """
+    reader = spark.read.schema(INSTANCES)
+    if form == "csv":  # the null mark must differ from the empty string, or Spark reads both as null
+        return reader.option("header", True).option("enforceSchema", False).option("mode", "FAILFAST").option("nullValue", "\0").option("emptyValue", "").csv(path)
+    return reader.option("mode", "FAILFAST").format(form).load(path)
+
+
 def read_dependency(spark: SparkSession, path: str) -> DataFrame:
     """Sentences from text files with one token a line (idx, form, lemma, pos, head, rel by tabs) and blank lines between.
 

@@ -239,6 +239,7 @@ count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETW
         "topk_heads": f"WITH {W1}, c AS (SELECT verb, head, count(*) AS n FROM w1 GROUP BY ALL), r AS (SELECT *, CAST(row_number() OVER (PARTITION BY verb ORDER BY n DESC, head) AS INTEGER) AS rank FROM c) SELECT * FROM r WHERE rank <= 3",
         "salted_sums": f"WITH {W1} SELECT gold, count(*) AS n FROM w1 GROUP BY gold",
         "limit_top_orders": "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 25",
+        "events_with_customers": "SELECT event_id, user_id, event_type, ts, c_mktsegment FROM events LEFT JOIN customer ON user_id = c_custkey",
         "session_frames": """WITH g AS (SELECT *, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events),
 s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g)
 SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS "end", count(*) AS n FROM s GROUP BY user_id, k""",

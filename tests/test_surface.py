@@ -11,6 +11,7 @@ from rolegraph.api import RoleInducer
 from rolegraph.graph.keys import syntactic_key
 from rolegraph.graph.layers import multi_layer_edges
 from rolegraph.io.sinks import write_assignment, write_edges, write_report
+from rolegraph.io.sources import read_instances
 from rolegraph.partition.agglomerate import agglomerate, agglomerate_raw
 from rolegraph.partition.bayes import bayes_cluster
 from rolegraph.partition.single_layer import single_layer
@@ -18,7 +19,8 @@ from rolegraph.prep.arguments import identify_arguments
 from rolegraph.prep.normalise import drop_split_roles, normalise_tokens
 from rolegraph.prep.planted import order_roles
 from rolegraph.prep.shallow import shallow_parse
-from rolegraph.streaming.frames import event_instances, recluster_batch
+from rolegraph.operators.relational import stratified_sample
+from rolegraph.streaming.frames import event_instances, recluster_batch, running_counts, stream_stats, tumbling_counts, with_customers
 
 
 @pytest.fixture(scope="module")
@@ -67,6 +69,70 @@ def test_batches_recluster_the_verbs_they_touch(spark, sf, tmp_path):
     assert results[1] == whole(first.union(second).where("user_id % 10 < 3"))
 
 
+@pytest.mark.parametrize("form", ["parquet", "json", "csv"])
+def test_instances_come_back_from_files(spark, sf, tmp_path, form):
+    inst = order_roles(spark, sf).where("verb = '0'")
+    odd = inst.limit(1).withColumns({"instance_id": F.lit("odd"), "head": F.lit('a "b", c'), "gold": F.lit(None).cast("string"), "prep": F.lit("")})
+    whole = inst.unionByName(odd)
+    write_report(whole, f"{tmp_path}/out", form)
+    back = read_instances(spark, f"{tmp_path}/out", form)
+    assert back.columns == whole.columns and back.exceptAll(whole).isEmpty() and whole.exceptAll(back).isEmpty()
+
+
+def drain(df, mode, path, name="out"):
+    """Runs a stream over all that has come, from its checkpoint on; gives what this run wrote, as a table."""
+    save = lambda batch, _: batch.write.mode("append").parquet(f"{path}/{name}")
+    q = df.writeStream.outputMode(mode).option("checkpointLocation", f"{path}/mark").trigger(availableNow=True).foreachBatch(save).start()
+    assert q.awaitTermination(120) and q.exception() is None
+    return df.sparkSession.read.schema(df.schema).parquet(f"{path}/{name}")
+
+
+def test_state_survives_batches_and_counts_late_rows(spark, sf, tmp_path):
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    cut = events.selectExpr("percentile_approx(unix_micros(cast(ts as timestamp)), 0.5)").first()[0]
+    is_new = F.unix_micros(F.col("ts").cast("timestamp")) >= cut
+    events.where(is_new).coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+    stream = spark.readStream.schema(events.schema).parquet(f"{tmp_path}/in")
+    first = drain(running_counts(stream), "update", tmp_path, "first")
+    batch = lambda df: {(r["verb"], r["head"]): r["n"] for r in event_instances(df).groupBy("verb", "head").agg(F.count("*").alias("n")).collect()}
+    now = {(r["verb"], r["head"]): (r["n"], r["late"]) for r in first.collect()}
+    assert now == {k: (n, 0) for k, n in batch(events.where(is_new)).items()}
+    events.where(~is_new).coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")  # older rows come after newer ones
+    second = drain(running_counts(stream), "update", tmp_path, "second")
+    newest = {(r["verb"], r["head"]): r["t"] for r in event_instances(events.where(is_new)).groupBy("verb", "head").agg(F.max(F.unix_micros(F.col("ts").cast("timestamp"))).alias("t")).collect()}
+    want = {k: [n, 0] for k, n in batch(events.where(is_new)).items()}
+    touched = set()
+    for r in event_instances(events.where(~is_new)).select("verb", "head", F.unix_micros(F.col("ts").cast("timestamp")).alias("t")).collect():
+        k = (r["verb"], r["head"])
+        touched.add(k)
+        want.setdefault(k, [0, 0])[k in newest and r["t"] < newest[k] - 1_800_000_000] += 1
+    found = {(r["verb"], r["head"]): [r["n"], r["late"]] for r in second.collect()}
+    assert found == {k: want[k] for k in touched} and sum(late for _, late in found.values())
+
+
+def test_append_complete_and_static_side(spark, sf, tmp_path):
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    events.repartition(3).write.parquet(f"{tmp_path}/in")
+    stream = spark.readStream.schema(events.schema).parquet(f"{tmp_path}/in")
+    customers = spark.read.parquet(f"{sf}/customer.parquet").where("c_custkey % 2 = 0")
+    rows = lambda df: Counter(tuple(r) for r in df.collect())
+    joined = drain(with_customers(stream, customers), "append", f"{tmp_path}/joined")
+    assert rows(joined) == rows(with_customers(events, customers)) and 0 < joined.where("c_mktsegment IS NULL").count() < joined.count()
+    timed = events.withColumn("ts", F.col("ts").cast("timestamp"))
+    whole = rows(drain(stream_stats(stream), "complete", f"{tmp_path}/all"))
+    assert set(whole) == set(rows(tumbling_counts(timed)))
+    closed = rows(drain(stream_stats(stream), "append", f"{tmp_path}/closed"))
+    assert closed and not closed - rows(tumbling_counts(timed))  # a window is written once, when the watermark has passed it
+    assert len({k[:3] for k in closed}) == len(closed)
+
+
+def test_stratified_sample(spark, sf):
+    o = spark.read.parquet(f"{sf}/orders.parquet")
+    take = lambda df: {r["o_orderkey"] for r in stratified_sample(df, ["o_orderpriority"], "o_orderkey", 7, seed=3).collect()}
+    assert take(o) == take(o.repartition(9)) and len(take(o)) == 7 * o.select("o_orderpriority").distinct().count()
+    assert stratified_sample(o, ["o_orderpriority"], "o_orderkey", 10**6).count() == o.count()
+
+
 def test_labeler_on_parsed_sentences(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet").where("lang = 'en'")
     sentences = shallow_parse(docs, "en").cache()
