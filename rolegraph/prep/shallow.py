@@ -37,6 +37,7 @@ WORDS = {
 }
 ENDINGS = {"en": (("ed", "VBD"), ("ing", "VBG"), ("ly", "RB"), ("tion", "NN"), ("able", "JJ"), ("ous", "JJ")), "de": (("te", "VBD"), ("ten", "VBD"), ("iert", "VBN"), ("lich", "JJ"), ("ung", "NN"), ("keit", "NN"))}
 PREP_RELATION = {"in": "LOC", "at": "LOC", "on": "LOC", "bei": "LOC", "auf": "LOC", "by": "LGS", "von": "LGS", "to": "DIR", "into": "DIR", "from": "DIR", "zu": "DIR", "nach": "DIR", "durch": "LGS"}
+NOUNS = frozenset(("NN", "NNP", "PRP", "CD"))
 _TOKEN = re.compile(r"\w+(?:[-']\w+)*|[^\w\s]")
 _SENTENCE = re.compile(r"(?<=[.!?])\s+|\n+")
 
@@ -66,19 +67,22 @@ def _tag(form: str, at: int, lists: dict, endings, lang: str) -> str:
 
 def _attach(forms: list[str], tags: list[str]) -> list[tuple]:
     n = len(forms)
-    verbs = [k for k in range(n) if tags[k].startswith("VB")]
-    root = verbs[0] if verbs else 0
+    is_verb = [t.startswith("VB") for t in tags]
+    root = is_verb.index(True) if True in is_verb else 0
     head, rel = [root] * n, ["DEP"] * n
-    nouns = [k for k in range(n) if tags[k] in ("NN", "NNP", "PRP", "CD")]
     after: dict[int, int] = {}
-    next_noun, following = None, [None] * n
+    next_noun, next_verb, following, verb_after = None, None, [None] * n, [None] * n
     for k in reversed(range(n)):
-        following[k] = next_noun
-        if k in set(nouns[-1:]) or tags[k] in ("NN", "NNP", "PRP", "CD"):
+        following[k], verb_after[k] = next_noun, next_verb
+        if tags[k] in NOUNS:
             next_noun = k
-    prep = None
+        elif is_verb[k]:
+            next_verb = k
+    prep, left = None, None  # left: the last verb before the token
     for k in range(n):
         t = tags[k]
+        if k and is_verb[k - 1]:
+            left = k - 1
         if t == "PUNCT":
             rel[k] = "P"
         elif t == "CC":
@@ -86,20 +90,18 @@ def _attach(forms: list[str], tags: list[str]) -> list[tuple]:
         elif t in ("DT", "JJ") and following[k] is not None:
             head[k], rel[k] = following[k], "NMOD"
         elif t in ("IN", "TO") and following[k] is not None:
-            verb = max((v for v in verbs if v < k), default=root)
-            head[k], rel[k] = verb, PREP_RELATION.get(forms[k].lower(), "ADV")
+            head[k], rel[k] = root if left is None else left, PREP_RELATION.get(forms[k].lower(), "ADV")
             prep = k
             continue
-        elif k in verbs:
+        elif is_verb[k]:
             rel[k] = "OBJ"
-        elif t in ("NN", "NNP", "PRP", "CD"):
+        elif t in NOUNS:
             if prep is not None:
                 head[k], rel[k] = prep, "PMOD"
             elif following[k] == k + 1 and tags[k + 1] in ("NN", "NNP"):
                 head[k], rel[k] = k + 1, "NMOD"
             else:
-                left = max((v for v in verbs if v < k), default=None)
-                right = min((v for v in verbs if v > k), default=None)
+                right = verb_after[k]
                 if left is None and right is not None:
                     head[k], rel[k] = right, "SBJ"
                 elif left is not None:
@@ -110,7 +112,7 @@ def _attach(forms: list[str], tags: list[str]) -> list[tuple]:
                         head[k], rel[k] = left, "OBJ" if after[left] == 1 else "ADV"
             prep = None
         elif t == "RB":
-            head[k], rel[k] = max((v for v in verbs if v <= k), default=root), "MNR"
+            head[k], rel[k] = root if left is None else left, "MNR"
         if t not in ("DT", "JJ"):
             prep = None
     head[root], rel[root] = -1, "ROOT"
