@@ -4,7 +4,8 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -114,19 +115,30 @@ def find_predicates(sentences: DataFrame) -> DataFrame:
 
 def identify_arguments(sentences: DataFrame, rules=ENGLISH_RULES, discard=DISCARD, all_candidates: bool = False) -> DataFrame:
     """Argument instances with the rule that kept them; a frame is a sentence and predicate. Narrow, no shuffle."""
-    flat = sentences.select("sent_id", F.to_json("tokens").alias("tokens"))
+    names = ("idx", "form", "lemma", "pos", "head", "rel")
+    flat = sentences.select("sent_id", F.transform("tokens", lambda t: F.struct(*[t[n].alias(n) for n in names])).alias("tokens"))
     rules, discard = tuple(rules), frozenset(discard)
-    names = [c.split()[0] for c in OUTPUT.split(", ")]
-
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        import json
-
-        for frame in frames:
-            out = []
-            for sent, text in zip(frame["sent_id"], frame["tokens"], strict=True):
-                tokens = [(t["idx"], t.get("form"), t.get("lemma") or "", t.get("pos") or "", t["head"], t.get("rel") or "") for t in json.loads(text or "[]")]
+    kinds = {"string": pa.string(), "long": pa.int64(), "int": pa.int32()}
+    shape = pa.schema([(name, kinds[kind]) for name, kind in (c.split() for c in OUTPUT.split(", "))])
+
+    def table(rows: list[tuple]) -> pa.RecordBatch:
+        columns = zip(*rows, strict=True) if rows else [()] * len(shape)
+        return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, shape, strict=True)], schema=shape)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        out: list[tuple] = []
+        for batch in batches:
+            column = batch.column(1)
+            idx, form, lemma, tag, governor, relation = (x.to_pylist() for x in column.flatten().flatten())  # whole columns of tokens: far faster than rows
+            end = 0
+            for sent, n in zip(batch.column(0).to_pylist(), pc.list_value_length(column).to_pylist(), strict=True):
+                begin, end = end, end + (n or 0)
+                tokens = [(idx[k], form[k], lemma[k] or "", tag[k] or "", governor[k], relation[k] or "") for k in range(begin, end)]
                 for p, c, _, rule, verb, head, pos, voice, side, rel, prep in arguments_of(tokens, rules, discard, all_candidates):
                     out.append((f"{sent}-{p}-{c}", verb, (sent * 1_000_003 + p) % (1 << 62), head, pos, voice, side, rel, prep, None, rule))
-            yield pd.DataFrame(out, columns=names)
+                    if len(out) == 10_000:
+                        yield table(out)
+                        out = []
+        yield table(out)
 
-    return flat.mapInPandas(run, OUTPUT)
+    return flat.mapInArrow(run, OUTPUT)

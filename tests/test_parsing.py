@@ -58,3 +58,12 @@ def test_shallow_parse(spark):
 def test_empty_text_table(spark):
     df = spark.createDataFrame([], "doc_id long, text string")
     assert identify_arguments(shallow_parse(df)).count() == 0
+
+
+def test_sentences_without_tokens(spark):
+    shape = "sent_id long, lang string, tokens array<struct<idx:int,form:string,lemma:string,pos:string,head:int,rel:string>>"
+    told = [(1, "He", "he", "PRP", 2, "SBJ"), (2, "sings", "sing", "VBZ", -1, "ROOT"), (3, "songs", None, None, 2, None)]
+    rows = [(1, "en", told), (2, "en", None), (3, "en", []), (4, "en", told)]
+    found = identify_arguments(spark.createDataFrame(rows, shape).coalesce(1)).collect()
+    by = {s: sorted((r["head"], r["side"], r["rel"]) for r in found if r["instance_id"].startswith(f"{s}-")) for s in range(1, 5)}
+    assert by[1] and by[1] == by[4] and not by[2] and not by[3]
