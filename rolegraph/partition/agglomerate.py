@@ -6,19 +6,44 @@ made anew; schedule steps at which no admissible pair passes every test cannot m
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
+from functools import lru_cache
+
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rolegraph.graph.collapse import collapse
 from rolegraph.graph.combine import TOLERANCE
-from rolegraph.partition.state import State, facts
+from rolegraph.partition.state import COLUMNS, State, facts
 from rolegraph.partition.thresholds import ThresholdSchedule
 
 RESULT = "verb string, kind string, a string, b string, score double, step long, beta_steps long, gamma_level long, n long"
 
 
+class Plan:
+    """The schedule's steps, made once a task, and which of them some pair passes."""
+
+    def __init__(self, schedule: ThresholdSchedule):
+        self.steps = list(schedule.steps())
+        self.beta = np.array([x[3] for x in self.steps])
+        self.gammas, self.level = np.unique([x[4] for x in self.steps], return_inverse=True)
+
+    @staticmethod
+    @lru_cache(maxsize=4)
+    def of(schedule: ThresholdSchedule) -> Plan:
+        return Plan(schedule)
+
+    def working(self, pos: np.ndarray, lex: np.ndarray) -> np.ndarray:
+        """For each step whether a pair with these scores passes it: the best tag score of the pairs above gamma decides."""
+        order = np.argsort(lex)
+        best = np.append(np.maximum.accumulate(pos[order][::-1])[::-1], -np.inf)  # best[k]: of the k-th lexical score and those above it
+        above = best[np.searchsorted(lex[order], self.gammas + TOLERANCE, "right")]
+        return above[self.level] >= self.beta - TOLERANCE
+
+
 def merge_state(s: State, schedule: ThresholdSchedule, size_rule: str, candidates: str, cache: bool, resort: str, jump: bool):
     """Final cluster of each initial one, the merges, and counts of work."""
     n = len(s.names)
@@ -26,6 +51,7 @@ def merge_state(s: State, schedule: ThresholdSchedule, size_rule: str, candidate
     score = {x: s.scores(x, everyone) for x in ("lex", "pos", "frame")}
     root, live = list(range(n)), np.ones(n, bool)
     log, passes, effective = [], 0, 0
+    plan = Plan.of(schedule)
 
     def admissible() -> np.ndarray:
         """[i, j]: j may absorb i."""
@@ -38,16 +64,30 @@ def merge_state(s: State, schedule: ThresholdSchedule, size_rule: str, candidate
             ok = (z[None, :] > z[:, None]) | ((z[None, :] == z[:, None]) & (everyone[None, :] < everyone[:, None]))
         return ok & live[:, None] & live[None, :] & ~np.eye(n, dtype=bool)
 
-    partner, open_pairs = admissible(), None
-    for step, level, b, beta, gamma in schedule.steps():
+    def readmit(j: int, i: int) -> None:
+        """`partner` after j absorbed i: no other pair has changed."""
+        partner[i], partner[:, i] = False, False
+        if candidates != "all_pairs":
+            z, later = s.sizes, everyone > j
+            same = (z == z[j]) & (size_rule != "strict")
+            partner[:, j] = ((z < z[j]) | (same & later)) & live
+            partner[j] = ((z > z[j]) | (same & (everyone < j))) & live
+            partner[j, j] = False
+
+    partner, works = admissible(), None
+    for step, level, b, beta, gamma in plan.steps:
         passes += 1
         if jump:
-            if open_pairs is None:  # pairs that some step may yet merge; they change with merges alone
-                able = partner & (score["frame"] >= schedule.alpha - TOLERANCE) & (score["lex"] > 0)
-                open_pairs = score["pos"][able], score["lex"][able]
-            if not len(open_pairs[0]) or not ((open_pairs[0] >= beta - TOLERANCE) & (open_pairs[1] > gamma + TOLERANCE)).any():
+            if works is None:  # steps at which some pair passes; they change with merges alone
+                able = partner & (score["lex"] > 0)
+                able &= score["frame"] >= schedule.alpha - TOLERANCE
+                works = plan.working(score["pos"][able], score["lex"][able])
+                if not works.any():
+                    passes = len(plan.steps)
+                    break
+            if not works[passes - 1]:
                 continue
-        effective, open_pairs = effective + 1, None
+        effective, merges = effective + 1, len(log)
         order = sorted(np.flatnonzero(live), key=lambda i: (-s.sizes[i], i))
         todo = order[1:] if candidates != "all_pairs" else order
         while todo:
@@ -70,10 +110,12 @@ def merge_state(s: State, schedule: ThresholdSchedule, size_rule: str, candidate
             for x in score:
                 row = s.scores(x, np.array([j]))[0]
                 score[x][j], score[x][:, j] = row, row
-            partner = admissible()
+            readmit(j, i)
             if resort == "merge":
                 left = set(todo)
                 todo = [x for x in sorted(np.flatnonzero(live), key=lambda q: (-s.sizes[q], q)) if x in left]
+        if len(log) > merges:
+            works = None
     final = []
     for i in range(n):
         while root[i] != i:
@@ -83,13 +125,12 @@ def merge_state(s: State, schedule: ThresholdSchedule, size_rule: str, candidate
 
 
 def merge_kernel(similarity, size_rule, schedule, candidates, cache, resort, jump, layers):
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        size = pdf[pdf["kind"] == "size"]
-        if jump and len(size) == 1:  # most verbs of free text: one cluster, so nothing to score
-            name, verb = size["cluster"].iloc[0], size["verb"].iloc[0]
-            work = (("naive_evaluations", 0), ("evaluations", 0), ("steps", sum(1 for _ in schedule.steps())), ("effective_steps", 0), ("merges", 0))
-            return frame([(verb, "map", name, name, None, None, None, None, int(size["n"].iloc[0])), *[(verb, "cost", x, None, None, None, None, None, v) for x, v in work]])
-        s = State(pdf, similarity, layers)
+    def run(verb, kind, cluster, value, n, m) -> list[tuple]:
+        if jump and (kind == "size").sum() == 1:  # most verbs of free text: one cluster, so nothing to score
+            name, count = cluster[kind == "size"][0], int(n[kind == "size"][0])
+            work = (("naive_evaluations", 0), ("evaluations", 0), ("steps", len(Plan.of(schedule).steps)), ("effective_steps", 0), ("merges", 0))
+            return [(verb[0], "map", name, name, None, None, None, None, count), *[(verb[0], "cost", x, None, None, None, None, None, v) for x, v in work]]
+        s = State.of_sorted(verb, kind, cluster, value, n, m, similarity, layers)
         start = s.sizes.copy()
         final, log, passes, effective = merge_state(s, schedule, size_rule, candidates, cache, resort, jump)
         rows = [(s.verb, "map", s.names[i], s.names[j], None, None, None, None, int(start[i])) for i, j in enumerate(final)]
@@ -97,7 +138,39 @@ def merge_kernel(similarity, size_rule, schedule, candidates, cache, resort, jum
         naive = int((start.sum() ** 2 - (start**2).sum()) / 2)
         for name, value in (("naive_evaluations", naive), ("evaluations", s.evaluations), ("steps", passes), ("effective_steps", effective), ("merges", len(log))):
             rows.append((s.verb, "cost", name, None, None, None, None, None, value))
-        return frame(rows)
+        return rows
+
+    return run
+
+
+def by_verb(kernel) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The kernel over batches in order of verb, kind, value and cluster: one verb at a time is held, and small ones cost no call each."""
+    shape = pa.schema([(name, {"string": pa.string(), "long": pa.int64(), "double": pa.float64()}[kind]) for name, kind in (c.split() for c in RESULT.split(", "))])
+
+    def table(rows: list[tuple]) -> pa.RecordBatch:
+        columns = zip(*rows, strict=True) if rows else [()] * len(shape)
+        return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, shape, strict=True)], schema=shape)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[list[np.ndarray]] = []
+        rows: list[tuple] = []
+        for batch in batches:
+            columns = [batch.column(c).to_numpy(zero_copy_only=False) for c in COLUMNS]
+            verb = columns[0]
+            if not len(verb):
+                continue
+            starts = [0, *(np.flatnonzero(verb[1:] != verb[:-1]) + 1).tolist(), len(verb)]
+            for a, b in zip(starts, starts[1:], strict=False):
+                if held and held[0][0][0] != verb[a]:
+                    rows += kernel(*(np.concatenate(x) for x in zip(*held, strict=True)))
+                    held = []
+                    if len(rows) >= 10_000:
+                        yield table(rows)
+                        rows = []
+                held.append([x[a:b] for x in columns])
+        if held:
+            rows += kernel(*(np.concatenate(x) for x in zip(*held, strict=True)))
+        yield table(rows)
 
     return run
 
@@ -122,7 +195,9 @@ def agglomerate_raw(
 ) -> DataFrame:
     """All rows of the kernels (kinds map, merge, cost) for instances that have a `cluster`."""
     kernel = merge_kernel(similarity, size_rule, schedule or ThresholdSchedule(), candidates, cache, resort, jump, tuple(layers))
-    return facts(collapse(instances)).groupBy("verb").applyInPandas(kernel, RESULT)
+    table = facts(collapse(instances)).select(*COLUMNS)
+    tasks = int(table.sparkSession.conf.get("spark.sql.shuffle.partitions"))  # a fixed number: verbs cost more than their bytes tell
+    return table.repartition(tasks, "verb").sortWithinPartitions("verb", "kind", "value", "cluster").mapInArrow(by_verb(kernel), RESULT)
 
 
 def agglomerate(instances: DataFrame, **options) -> DataFrame:

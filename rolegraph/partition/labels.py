@@ -16,6 +16,15 @@ def label_instances(assignment: DataFrame) -> DataFrame:
     return assignment.join(sizes.select("verb", "cluster", F.concat(F.lit("R"), rank.cast("string")).alias("role")), ["verb", "cluster"])
 
 
+def role_profile(instances: DataFrame, raw: DataFrame) -> DataFrame:
+    """verb, role, n, heads (different ones) of instances under the map of `agglomerate_raw`, named as label_instances names roles; counts are joined, not instances."""
+    to = raw.where("kind = 'map'").select("verb", F.col("a").alias("cluster"), F.col("b").alias("final"))
+    counted = instances.groupBy("verb", "cluster", "head").agg(F.count("*").alias("n")).join(to, ["verb", "cluster"]).groupBy("verb", "final", "head").agg(F.sum("n").alias("n"))
+    found = counted.groupBy("verb", "final").agg(F.sum("n").alias("n"), F.count("head").alias("heads"))
+    rank = F.row_number().over(W.partitionBy("verb").orderBy(F.col("n").desc(), "final")) - 1
+    return found.select("verb", F.concat(F.lit("R"), rank.cast("string")).alias("role"), "n", "heads")
+
+
 def map_heads(instances: DataFrame, head_map: DataFrame) -> DataFrame:
     """Heads replaced by their word class (columns word, class_id); others stay."""
     m = head_map.select(F.col("word").alias("head"), F.concat(F.lit("w"), F.col("class_id").cast("string")).alias("__c"))

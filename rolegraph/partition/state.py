@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from rolegraph.graph.collapse import Collapsed
 
 LAYERS = ("lex", "pos", "frame")
+COLUMNS = ("verb", "kind", "cluster", "value", "n", "m")
 #: Memory of one verb's state above which propagation gives way to the DataFrame route.
 KERNEL_MAX_BYTES = 1 << 30
 #: Cells (8 bytes each) of a dense block that scores are made from.
@@ -52,26 +53,40 @@ class State:
     """
 
     def __init__(self, pdf: pd.DataFrame, similarity: str, layers: tuple[str, ...]):
-        self.verb = pdf["verb"].iloc[0]
-        size = pdf[pdf["kind"] == "size"].sort_values("cluster")
-        self.names = size["cluster"].tolist()
-        self.sizes = size["n"].to_numpy(float)
+        pdf = pdf.sort_values(["kind", "value", "cluster"])
+        self.fill(*(pdf[c].to_numpy() for c in COLUMNS), similarity, layers)
+
+    @classmethod
+    def of_sorted(cls, verb, kind, cluster, value, n, m, similarity: str, layers: tuple[str, ...]) -> State:
+        """From one verb's columns in order of kind, value and cluster."""
+        made = cls.__new__(cls)
+        made.fill(verb, kind, cluster, value, n, m, similarity, layers)
+        return made
+
+    def fill(self, verb, kind, cluster, value, n, m, similarity: str, layers: tuple[str, ...]) -> None:
+        self.verb = verb[0]
+        starts = np.flatnonzero(np.concatenate([[True], kind[1:] != kind[:-1]]))
+        spans = {kind[a]: slice(a, b) for a, b in zip(starts, [*starts[1:], len(kind)], strict=True)}
+        size = spans["size"]
+        self.names = cluster[size].tolist()
+        self.sizes = n[size].astype(float)
         self.similarity, self.layers = similarity, layers
         index = {c: i for i, c in enumerate(self.names)}
         self.who, self.at, self.n, self.weight, self.rest = {}, {}, {}, {}, {}
         for layer in LAYERS:
-            part = pdf[pdf["kind"] == layer].sort_values(["value", "cluster"])
+            span = spans.get(layer, slice(0, 0))
+            who, count = np.array([index[c] for c in cluster[span]], int), n[span].astype(float)
+            fresh = value[span][1:] != value[span][:-1]
+            at = np.cumsum(np.concatenate([[False], fresh])) if len(who) else np.zeros(0, int)
             # A value of one cluster meets no other, now or after merges: it only counts in the norm.
-            alone = ~part["value"].duplicated(keep=False)
-            self.rest[layer] = np.bincount(part.loc[alone, "cluster"].map(index).to_numpy(int), part.loc[alone, "n"].to_numpy(float) ** 2, len(self.names))
-            part = part[~alone]
-            at, values = pd.factorize(part["value"])
+            alone = np.bincount(at)[at] == 1 if len(who) else np.zeros(0, bool)
+            self.rest[layer] = np.bincount(who[alone], count[alone] ** 2, len(self.names))
+            values, at = np.unique(at[~alone], return_inverse=True)
             weight = np.ones(len(values))
-            weight[at] = part["m"].to_numpy(float)
-            self.who[layer], self.at[layer], self.n[layer] = part["cluster"].map(index).to_numpy(int), at, part["n"].to_numpy(float)
-            self.weight[layer] = weight
-        seeds = pdf[pdf["kind"] == "seed"]
-        self.seeds = {index[c]: v for c, v in zip(seeds["cluster"], seeds["value"], strict=True) if c in index}
+            weight[at] = m[span][~alone].astype(float)
+            self.who[layer], self.at[layer], self.n[layer], self.weight[layer] = who[~alone], at, count[~alone], weight
+        seeds = spans.get("seed", slice(0, 0))
+        self.seeds = {index[c]: v for c, v in zip(cluster[seeds], value[seeds], strict=True) if c in index}
         self.evaluations = 0
 
     def row(self, layer: str, i: int) -> tuple[np.ndarray, np.ndarray]:
