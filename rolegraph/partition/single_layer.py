@@ -60,28 +60,49 @@ def single_layer(instances: DataFrame, weights: dict[str, float] | None = None,
     return keyed.drop("cluster").join(labels, ["verb", "__v"]).drop("__v").withColumnRenamed("label", "cluster")
 
 
+def majority_labels(x: np.ndarray, order: np.ndarray, threshold: float, max_iter: int, cells: int = 1 << 23) -> np.ndarray:
+    """Labels of unit vectors after greedy passes in the given order; a block of weights has about `cells` numbers."""
+    label, asked = np.arange(len(x)), np.ones(len(x), bool)
+    width = max(1, cells // max(1, len(x)))
+    for _ in range(max_iter):
+        before, at = label.copy(), 0
+        while at < len(order):
+            waiting = at + np.flatnonzero(asked[order[at:]])[:width]  # what is asked now; a change below may ask for one between them
+            if not len(waiting):
+                break
+            block, end = order[waiting], waiting[-1] + 1
+            rows = dict(zip(block.tolist(), x[block] @ x.T, strict=True))
+            while at < end:
+                k = int(order[at])
+                at += 1
+                if not asked[k]:
+                    continue
+                asked[k] = False
+                weight = rows[k] if k in rows else x @ x[k]
+                weight[k] = 0
+                near = np.flatnonzero((weight > threshold) & (weight != 0))
+                if len(near):
+                    best = np.bincount(label[near], weight[near]).argmax()
+                    if best != label[k]:
+                        label[k] = best
+                        asked[near] = True
+        if (before == label).all():
+            break
+    return label
+
+
 def vector_layer(vectors: DataFrame, id_col: str, vector_col: str, threshold: float = 0.3, max_iter: int = 20, seed: int = 42) -> DataFrame:
     """The same algorithm on one group of dense vectors with cosine edges: id, cluster.
 
-    Edges are made a vertex at a time, so the task holds the vectors and no square matrix.
+    Edges are made for a block of vertices at a time by one matrix product, so the task holds the vectors and no
+    square matrix. A vertex none of whose neighbours has changed since its last visit would keep its label and is passed over.
     """
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("id")
         x = np.stack(pdf["v"].to_numpy()).astype(float)
         x /= np.maximum(1e-12, np.linalg.norm(x, axis=1, keepdims=True))
-        label = np.arange(len(x))
         order = np.random.Generator(np.random.PCG64(seed)).permutation(len(x))
-        for _ in range(max_iter):
-            before = label.copy()
-            for k in order:
-                weight = x @ x[k]
-                weight[k] = 0
-                near = np.flatnonzero((weight > threshold) & (weight != 0))
-                if len(near):
-                    label[k] = np.bincount(label[near], weight[near]).argmax()
-            if (before == label).all():
-                break
-        return pd.DataFrame({"id": pdf["id"].to_numpy(), "cluster": label})
+        return pd.DataFrame({"id": pdf["id"].to_numpy(), "cluster": majority_labels(x, order, threshold, max_iter)})
 
     return vectors.select(F.col(id_col).alias("id"), F.col(vector_col).alias("v"), F.lit(1).alias("g")).groupBy("g").applyInPandas(run, "id long, cluster long")
