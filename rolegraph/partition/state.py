@@ -119,7 +119,14 @@ class State:
             return np.full((len(rows), n), 1.0 if layer == "pos" else 0.0)
         how = "avgmax" if layer == "frame" and self.similarity == "cosine" else self.similarity
         out = np.zeros((len(rows), n))
-        for c, w in self.blocks(layer, rows):
+        single = how == "cosine" and len(rows) == 1
+        if single:  # a merged cluster: dot products from the entries that occur; they are whole numbers, so their order is free
+            at, mine = self.row(layer, rows[0])
+            self.evaluations += len(at)
+            counts = np.zeros(len(self.weight[layer]))
+            counts[at] = mine
+            out[0] = np.bincount(self.who[layer], self.n[layer] * counts[self.at[layer]], n)
+        for c, w in () if single else self.blocks(layer, rows):
             a = c[rows]
             if how == "cosine":
                 out += a @ c.T
