@@ -2,6 +2,7 @@
 
 One kernel a verb works on collapsed counts. Scores are cached and only those of a merged cluster are
 made anew; schedule steps at which no admissible pair passes every test cannot merge and are skipped.
+Verbs with many clusters and no frames hold no square of them: see `rows`.
 """
 
 from __future__ import annotations
@@ -15,11 +16,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rolegraph.graph.collapse import collapse
+from rolegraph.graph.collapse import cells_of, collapse
 from rolegraph.graph.combine import TOLERANCE
+from rolegraph.partition.packed import PACKED, held_by_verb, pack, unpack
+from rolegraph.partition.rows import merge_rows
 from rolegraph.partition.state import COLUMNS, State, facts
 from rolegraph.partition.thresholds import ThresholdSchedule
 
+#: Clusters of a verb above which scores are made by rows.
+SQUARE = 200
 RESULT = "verb string, kind string, a string, b string, score double, step long, beta_steps long, gamma_level long, n long"
 
 
@@ -125,14 +130,14 @@ def merge_state(s: State, schedule: ThresholdSchedule, size_rule: str, candidate
 
 
 def merge_kernel(similarity, size_rule, schedule, candidates, cache, resort, jump, layers):
-    def run(verb, kind, cluster, value, n, m) -> list[tuple]:
-        if jump and (kind == "size").sum() == 1:  # most verbs of free text: one cluster, so nothing to score
-            name, count = cluster[kind == "size"][0], int(n[kind == "size"][0])
-            work = (("naive_evaluations", 0), ("evaluations", 0), ("steps", len(Plan.of(schedule).steps)), ("effective_steps", 0), ("merges", 0))
-            return [(verb[0], "map", name, name, None, None, None, None, count), *[(verb[0], "cost", x, None, None, None, None, None, v) for x, v in work]]
-        s = State.of_sorted(verb, kind, cluster, value, n, m, similarity, layers)
+    by_rows = similarity == "cosine" and "lex" in layers and "frame" not in layers and schedule.fixed is None and (candidates, cache, resort, jump) == ("larger", True, "pass", True)
+
+    def merged(s: State) -> list[tuple]:
         start = s.sizes.copy()
-        final, log, passes, effective = merge_state(s, schedule, size_rule, candidates, cache, resort, jump)
+        if by_rows and len(s.names) > SQUARE:
+            final, log, passes, effective = merge_rows(s, Plan.of(schedule), size_rule)
+        else:
+            final, log, passes, effective = merge_state(s, schedule, size_rule, candidates, cache, resort, jump)
         rows = [(s.verb, "map", s.names[i], s.names[j], None, None, None, None, int(start[i])) for i, j in enumerate(final)]
         rows += [(s.verb, "merge", s.names[j], s.names[i], v, step, b, level, None) for step, b, level, j, i, v in log]
         naive = int((start.sum() ** 2 - (start**2).sum()) / 2)
@@ -140,16 +145,27 @@ def merge_kernel(similarity, size_rule, schedule, candidates, cache, resort, jum
             rows.append((s.verb, "cost", name, None, None, None, None, None, value))
         return rows
 
-    return run
+    def run(verb, kind, cluster, value, n, m) -> list[tuple]:
+        if jump and (kind == "size").sum() == 1:  # most verbs of free text: one cluster, so nothing to score
+            name, count = cluster[kind == "size"][0], int(n[kind == "size"][0])
+            work = (("naive_evaluations", 0), ("evaluations", 0), ("steps", len(Plan.of(schedule).steps)), ("effective_steps", 0), ("merges", 0))
+            return [(verb[0], "map", name, name, None, None, None, None, count), *[(verb[0], "cost", x, None, None, None, None, None, v) for x, v in work]]
+        return merged(State.of_sorted(verb, kind, cluster, value, n, m, similarity, layers))
 
+    def run_packed(verb: str, bodies: list[bytes]) -> list[tuple]:
+        return merged(unpack(verb, bodies, similarity, layers))
 
-def by_verb(kernel) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """The kernel over batches in order of verb, kind, value and cluster: one verb at a time is held, and small ones cost no call each."""
+    return run, run_packed
+
+
+def result_batch(rows: list[tuple]) -> pa.RecordBatch:
     shape = pa.schema([(name, {"string": pa.string(), "long": pa.int64(), "double": pa.float64()}[kind]) for name, kind in (c.split() for c in RESULT.split(", "))])
+    columns = zip(*rows, strict=True) if rows else [()] * len(shape)
+    return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, shape, strict=True)], schema=shape)
 
-    def table(rows: list[tuple]) -> pa.RecordBatch:
-        columns = zip(*rows, strict=True) if rows else [()] * len(shape)
-        return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, shape, strict=True)], schema=shape)
+
+def by_verb(kernel) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The kernel over batches in order of verb, kind, value and cluster: one verb at a time is held, and small ones cost no call each."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[list[np.ndarray]] = []
@@ -165,12 +181,12 @@ def by_verb(kernel) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBa
                     rows += kernel(*(np.concatenate(x) for x in zip(*held, strict=True)))
                     held = []
                     if len(rows) >= 10_000:
-                        yield table(rows)
+                        yield result_batch(rows)
                         rows = []
                 held.append([x[a:b] for x in columns])
         if held:
             rows += kernel(*(np.concatenate(x) for x in zip(*held, strict=True)))
-        yield table(rows)
+        yield result_batch(rows)
 
     return run
 
@@ -192,9 +208,20 @@ def agglomerate_raw(
     resort: str = "pass",
     jump: bool = True,
     layers: tuple[str, ...] = ("lex", "pos", "frame"),
+    few_verbs: bool = False,
 ) -> DataFrame:
-    """All rows of the kernels (kinds map, merge, cost) for instances that have a `cluster`."""
-    kernel = merge_kernel(similarity, size_rule, schedule or ThresholdSchedule(), candidates, cache, resort, jump, tuple(layers))
+    """All rows of the kernels (kinds map, merge, cost) for instances that have a `cluster`.
+
+    few_verbs: verbs are few and large, so their counts travel packed, and sizes and histograms are summed where they
+    arrive; without the frame layer only.
+    """
+    if few_verbs and "frame" in layers:
+        raise ValueError("few_verbs holds no frames")
+    kernel, packed = merge_kernel(similarity, size_rule, schedule or ThresholdSchedule(), candidates, cache, resort, jump, tuple(layers))
+    if few_verbs:
+        tasks = int(instances.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        counts = cells_of(instances).mapInArrow(pack, PACKED)
+        return counts.repartition(tasks, "verb").sortWithinPartitions("verb").mapInArrow(held_by_verb(packed, result_batch), RESULT)
     table = facts(collapse(instances)).select(*COLUMNS)
     tasks = int(table.sparkSession.conf.get("spark.sql.shuffle.partitions"))  # a fixed number: verbs cost more than their bytes tell
     return table.repartition(tasks, "verb").sortWithinPartitions("verb", "kind", "value", "cluster").mapInArrow(by_verb(kernel), RESULT)
@@ -202,12 +229,16 @@ def agglomerate_raw(
 
 def agglomerate(instances: DataFrame, **options) -> DataFrame:
     """Assignment: instance_id, verb, cluster."""
-    return assigned(instances, agglomerate_raw(instances, **options))
+    return assigned(instances, agglomerate_raw(instances, **options), options.get("few_verbs", False))
+
 
+def assigned(instances: DataFrame, raw: DataFrame, hashed: bool = False) -> DataFrame:
+    """The map initial -> final cluster brought to the instances; its rows are as few as the initial clusters.
 
-def assigned(instances: DataFrame, raw: DataFrame) -> DataFrame:
-    """The map initial -> final cluster brought to the instances; its rows are as few as the initial clusters."""
+    hashed: the map is held by tasks that the instances stream past, so that these are never sorted.
+    """
     to = raw.where("kind = 'map'").select("verb", F.col("a").alias("cluster"), F.col("b").alias("final"))
+    to = to.hint("shuffle_hash") if hashed else to
     return instances.join(to, ["verb", "cluster"]).drop("cluster").withColumnRenamed("final", "cluster")
 
 

@@ -68,27 +68,37 @@ class State:
         starts = np.flatnonzero(np.concatenate([[True], kind[1:] != kind[:-1]]))
         spans = {kind[a]: slice(a, b) for a, b in zip(starts, [*starts[1:], len(kind)], strict=True)}
         size = spans["size"]
-        self.names = cluster[size].tolist()
-        self.sizes = n[size].astype(float)
-        self.similarity, self.layers = similarity, layers
+        self.start(cluster[size].tolist(), n[size], similarity, layers)
         index = {c: i for i, c in enumerate(self.names)}
-        self.who, self.at, self.n, self.weight, self.rest = {}, {}, {}, {}, {}
         for layer in LAYERS:
             span = spans.get(layer, slice(0, 0))
-            who, count = np.array([index[c] for c in cluster[span]], int), n[span].astype(float)
+            who = np.array([index[c] for c in cluster[span]], int)
             fresh = value[span][1:] != value[span][:-1]
             at = np.cumsum(np.concatenate([[False], fresh])) if len(who) else np.zeros(0, int)
-            # A value of one cluster meets no other, now or after merges: it only counts in the norm.
-            alone = np.bincount(at)[at] == 1 if len(who) else np.zeros(0, bool)
-            self.rest[layer] = np.bincount(who[alone], count[alone] ** 2, len(self.names))
-            values, at = np.unique(at[~alone], return_inverse=True)
-            weight = np.ones(len(values))
-            weight[at] = m[span][~alone].astype(float)
-            self.who[layer], self.at[layer], self.n[layer], self.weight[layer] = who[~alone], at, count[~alone], weight
+            self.hold(layer, who, at, n[span].astype(float), m[span].astype(float))
         seeds = spans.get("seed", slice(0, 0))
         self.seeds = {index[c]: v for c, v in zip(cluster[seeds], value[seeds], strict=True) if c in index}
+
+    def start(self, names: list[str], sizes: np.ndarray, similarity: str, layers: tuple[str, ...]) -> None:
+        self.names, self.sizes = names, sizes.astype(float)
+        self.similarity, self.layers = similarity, layers
+        self.who, self.at, self.n, self.weight, self.rest = {}, {}, {}, {}, {}
+        self.seeds: dict[int, str] = {}
         self.evaluations = 0
 
+    def hold(self, layer: str, who: np.ndarray, at: np.ndarray, count: np.ndarray, m: np.ndarray | None = None) -> None:
+        """Entries of a layer in order of value; `at` numbers the values."""
+        # A value of one cluster meets no other, now or after merges: it only counts in the norm.
+        alone = np.bincount(at)[at] == 1 if len(who) else np.zeros(0, bool)
+        self.rest[layer] = np.bincount(who[alone], count[alone] ** 2, len(self.names))
+        who, at, count = who[~alone], at[~alone], count[~alone]
+        fresh = np.concatenate([[True], at[1:] != at[:-1]])[: len(at)]
+        at = (np.cumsum(fresh) - 1).astype(at.dtype)
+        weight = np.ones(int(fresh.sum()))
+        if m is not None:
+            weight[at] = m[~alone]
+        self.who[layer], self.at[layer], self.n[layer], self.weight[layer] = who, at, count, weight
+
     def row(self, layer: str, i: int) -> tuple[np.ndarray, np.ndarray]:
         """Values of a cluster, ascending, and their counts."""
         mine = self.who[layer] == i
