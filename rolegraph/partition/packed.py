@@ -35,6 +35,8 @@ def bodies(table: pa.Table) -> Iterator[pa.RecordBatch]:
         one = rows.take(pa.array(np.flatnonzero(code == k)))
         columns = [one.column(c).combine_chunks().dictionary_encode() for c in CODES]
         whole = pa.RecordBatch.from_arrays([*columns, one.column("n").combine_chunks()], names=[*CODES, "n"])
+        heads = columns[1].indices.fill_null(-1).to_numpy(zero_copy_only=False)
+        whole = whole.take(pa.array(np.argsort(heads, kind="stable")))  # runs of one head and its tag take little room
         sink = pa.BufferOutputStream()
         with pa.ipc.new_stream(sink, whole.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as out:
             out.write_batch(whole)

@@ -16,11 +16,13 @@ import numpy as np
 from rolegraph.graph.combine import TOLERANCE
 
 #: Bytes of the dense part (values that many clusters have), and of kept rows.
-DENSE_BYTES = 1 << 28
+DENSE_BYTES = 1 << 27
 ROW_BYTES = 1 << 27
 #: Share of the clusters from which on a value is dense, and rows made at a time.
 DENSE_SHARE = 0.07
 BATCH = 128
+#: Norm up to which two clusters' dot products, and all sums on the way to them, are whole numbers that single precision holds.
+SINGLE = 4096.0
 #: Entries that a fold sorts at a time.
 FOLD = 1 << 22
 
@@ -70,13 +72,19 @@ class Words(Layer):
         value = np.cumsum(fresh) - 1
         count = np.bincount(value) if len(value) else np.zeros(0, int)
         often = np.flatnonzero(count > DENSE_SHARE * n)
-        often = often[np.argsort(-count[often], kind="stable")][: max(1, DENSE_BYTES // (8 * n))]
+        often = often[np.argsort(-count[often], kind="stable")][: max(1, DENSE_BYTES // (4 * n))]
         place = np.full(len(count), -1)
         place[often] = np.arange(len(often))
         column = place[value]
         dense = column >= 0
-        self.dense = np.zeros((n, len(often)))
+        self.dense = np.zeros((n, len(often)), np.float32)
         self.dense[self.who[dense], column[dense]] = self.n[dense]
+        heavy = np.sqrt(np.bincount(self.who[dense], self.n[dense] ** 2, n)) > SINGLE
+        self.heavy, self.heavy_at = np.flatnonzero(heavy), np.cumsum(heavy) - 1
+        self.heavy_rows = np.zeros((len(self.heavy), len(often)))
+        some = dense & heavy[self.who]
+        self.heavy_rows[self.heavy_at[self.who[some]], column[some]] = self.n[some]
+        self.is_heavy = heavy
         rest = ~dense
         self.list_who, self.list_n, key = self.who[rest], self.n[rest], value[rest].astype(np.int32)
         self.list_start = pointers(key, len(count))
@@ -84,13 +92,23 @@ class Words(Layer):
         self.own_at, self.own_n = key[order], self.list_n[order]
         self.own_start = pointers(self.list_who, n)
 
+    def dense_row(self, m: np.ndarray) -> np.ndarray:
+        if len(m) == 1:
+            return self.heavy_rows[self.heavy_at[m[0]]] if self.is_heavy[m[0]] else self.dense[m[0]].astype(float)
+        heavy = self.is_heavy[m]
+        return self.dense[m[~heavy]].sum(0, dtype=float) + self.heavy_rows[self.heavy_at[m[heavy]]].sum(0)
+
     def rows(self, members: list[np.ndarray], upto: int) -> np.ndarray:
         """Dot products of clusters, given by what went into them, with the first `upto` clusters of the last fold."""
-        if all(len(m) == 1 for m in members):
-            mine = self.dense[[m[0] for m in members]]
-        else:
-            mine = np.stack([self.dense[m].sum(0) for m in members])
-        out = mine @ self.dense[:upto].T
+        mine = np.stack([self.dense_row(m) for m in members])
+        single = np.sqrt((mine**2).sum(1)) <= SINGLE
+        out = np.empty((len(members), upto))
+        out[single] = mine[single].astype(np.float32) @ self.dense[:upto].T
+        if not single.all():
+            for k in range(0, upto, 1 << 12):
+                out[~single, k : min(upto, k + (1 << 12))] = mine[~single] @ self.dense[k : min(upto, k + (1 << 12))].T.astype(float)
+        heavy = self.heavy[self.heavy < upto]
+        out[:, heavy] = mine @ self.heavy_rows[: len(heavy)].T
         for r, m in enumerate(members):
             entry = ranges(self.own_start[m], self.own_start[m + 1] - self.own_start[m])
             value, count = self.own_at[entry], self.own_n[entry]
